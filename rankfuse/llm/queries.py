@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, langid, mpegts, secrets, toxicity, warcindex
+from . import bpe, decontam, jaccard, langid, linededup, mpegts, secrets, toxicity, warcindex
 from .frames import table
 
 
@@ -16,6 +16,10 @@ def language_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langid.spans(docs, langid.train(docs))
 
 
+def repeated_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return linededup.duplicates(table(spark, sf_dir, "documents"))
+
+
 def toxic_sentences(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return toxicity.offending(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
@@ -45,16 +49,42 @@ def token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode(table(spark, sf_dir, "documents"))
 
 
+def benchmark_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontam.leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def near_copy_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.groups(table(spark, sf_dir, "documents"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_language_spans": language_spans,
+    "op2_repeated_lines": repeated_lines,
     "op3_toxic_sentences": toxic_sentences,
     "op4_transport_streams": transport_streams,
     "op5_capture_index": capture_index,
     "op6_secret_tokens": secret_tokens,
     "op7_bpe_token_ids": token_ids,
+    "op9_benchmark_leaks": benchmark_leaks,
+    "op10_near_copy_groups": near_copy_groups,
 }
 
 ORACLE_SQL: dict[str, str] = {
+    "op2_repeated_lines": """
+        WITH lines AS (
+            SELECT doc_id, unnest(string_split(text, chr(10))) AS line, unnest(range(len(string_split(text, chr(10))))) AS i FROM documents
+        ), d AS (
+            SELECT line, strlen(line) AS n, min((doc_id, i)) AS first FROM lines WHERE strlen(line) >= 16 GROUP BY line
+        ), close AS (
+            SELECT x.line, min((y.first, levenshtein(x.line, y.line))) AS kept
+            FROM d x JOIN d y ON y.n BETWEEN x.n - 2 AND x.n + 2 AND y.first < x.first
+            WHERE levenshtein(x.line, y.line) <= 2 GROUP BY x.line
+        )
+        SELECT DISTINCT l.doc_id, l.i::INT AS line_no, coalesce(kept[1], first)[1] AS kept_doc_id, coalesce(kept[1], first)[2]::INT AS kept_line_no,
+               coalesce(kept[2], 0)::INT AS distance
+        FROM lines l JOIN d USING (line) LEFT JOIN close USING (line)
+        WHERE kept IS NOT NULL OR (l.doc_id, l.i) <> first
+    """,
     "op4_transport_streams": """
         WITH lines AS (
             SELECT doc_id, unnest(string_split(text, chr(10))) AS line, unnest(range(len(string_split(text, chr(10))))) AS i FROM documents
