@@ -304,12 +304,14 @@ def remove(docs: DataFrame, dropped: DataFrame, id_col: str = "doc_id", text_col
     empty text and those with a null id.  A column ``n_chars`` follows the text.
     """
     per = written(dropped.groupBy("doc_id").agg(F.collect_set("line_no").alias("gone")), "gone-lines").select(F.col("doc_id").alias("__id"), F.col("gone").alias("__gone"))
-    joined = docs.join(keys_side(per, dropped.count(), 16), docs[id_col] == F.col("__id"), "left")
-    rest = F.array_join(F.filter(F.split(docs[text_col], "\n", -1), lambda x, i: ~F.array_contains(F.col("__gone"), i)), "\n")
-    left = F.when(F.col("__gone").isNull(), docs[text_col]).otherwise(rest)
+    side = keys_side(per, dropped.count(), 16)
+    joined = docs.join(side, docs[id_col] == side["__id"], "left")
+    gone = side["__gone"]
+    parts = F.split(docs[text_col], "\n", -1)
+    rest = F.array_join(F.filter(parts, lambda x, i: ~F.array_contains(gone, i)), "\n")
+    left = F.when(gone.isNull(), docs[text_col]).otherwise(rest)
     columns = [left.alias(c) if c == text_col else docs[c] for c in docs.columns]
-    emptied = F.col("__gone").isNotNull() & (F.size("__gone") == F.size(F.split(docs[text_col], "\n", -1)))
-    out = joined.where(~emptied | F.col("__gone").isNull()).select(*columns)
+    out = joined.where(gone.isNull() | (F.size(gone) < F.size(parts))).select(*columns)
     if "n_chars" in docs.columns and text_col != "n_chars":
         out = out.withColumn("n_chars", F.when(F.col(text_col).isNotNull(), F.length(text_col)).cast(dict(docs.dtypes)["n_chars"]))
     return out

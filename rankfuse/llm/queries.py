@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, decontam, jaccard, langid, linededup, mpegts, secrets, toxicity, warcindex
+from . import bpe, decontam, jaccard, langid, linededup, lm, mpegts, secrets, toxicity, warcindex
 from .frames import table
 
 
@@ -49,6 +49,10 @@ def token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode(table(spark, sf_dir, "documents"))
 
 
+def language_model_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm.scores(table(spark, sf_dir, "documents"))
+
+
 def benchmark_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
@@ -65,6 +69,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_capture_index": capture_index,
     "op6_secret_tokens": secret_tokens,
     "op7_bpe_token_ids": token_ids,
+    "op8_lm_scores": language_model_scores,
     "op9_benchmark_leaks": benchmark_leaks,
     "op10_near_copy_groups": near_copy_groups,
 }
