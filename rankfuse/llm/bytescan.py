@@ -14,13 +14,14 @@ independent lanes (128 bit) or the bytes themselves decide.
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 
-BLOCK = 1 << 20
+BLOCK = 1 << 19
 U64 = np.uint64
 
 _rng = np.random.default_rng(20240229)
@@ -209,12 +210,33 @@ def segment_sum(values: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.
     return total[ends] - total[starts]
 
 
+def _free() -> None:
+    """Hand freed memory back to the system, so that idle workers stay small."""
+    pa.default_memory_pool().release_unused()
+    if _trim is not None:
+        _trim(0)
+
+
+def _trimmer() -> Callable[[int], int] | None:
+    try:
+        return ctypes.CDLL("libc.so.6").malloc_trim
+    except (OSError, AttributeError):  # not glibc
+        return None
+
+
+_trim = _trimmer()
+
+
 def arrow_map(make: Callable[[pa.RecordBatch], Iterator[pa.RecordBatch]]):
     """mapInArrow body from a function of one batch."""
 
     def over(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from rankfuse.llm.bytescan import _free  # here, as a function of the C library can't be shipped
+
         for batch in batches:
             if batch.num_rows:
                 yield from make(batch)
+            del batch
+            _free()
 
     return over

@@ -196,9 +196,9 @@ def scores(docs: DataFrame, corpus: DataFrame | None = None, id_col: str = "doc_
     schema = f"doc_id {src.dtypes[0][1]}, n_words bigint, log2_prob double, perplexity double"
     if (size or 0) > broadcast_limit:
         return _by_shard(src, table, shards, tokens or 0, schema)
-    rows = table.select("shard", "bits").toArrow()
-    parts = {s: np.frombuffer(b, np.uint8) for s, b in zip(rows.column(0).to_pylist(), rows.column(1).to_pylist(), strict=True)}
-    shared = docs.sparkSession.sparkContext.broadcast((Filter(shards, parts), tokens or 0))
+    bloom = _collect(table, shards)
+    shared = docs.sparkSession.sparkContext.broadcast((bloom, tokens or 0))
+    del bloom
 
     def run(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         bloom, total = shared.value
@@ -214,6 +214,14 @@ def scores(docs: DataFrame, corpus: DataFrame | None = None, id_col: str = "doc_
     return src.mapInArrow(B.arrow_map(run), schema)
 
 
+def _collect(table: DataFrame, shards: int) -> Filter:
+    rows = table.select("shard", "bits").toArrow().combine_chunks()
+    if not rows.num_rows:
+        return Filter(shards, {})
+    raw, offsets, _ = B.text_buffers(rows.column("bits"))
+    return Filter(shards, {s: raw[a:b] for s, a, b in zip(rows.column("shard").to_pylist(), offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)})
+
+
 def _by_shard(src: DataFrame, table: DataFrame, shards: int, tokens: int, schema: str) -> DataFrame:
     """Scores without a broadcast: n-grams go to their shards, levels come back to bundles of documents."""
     src = written(src.withColumn("row", F.monotonically_increasing_id()), "numbered")

@@ -79,22 +79,29 @@ def fit(texts: pa.Array, toxic: np.ndarray, epochs: int = 70, rate: float = 0.15
     y = np.asarray(toxic).astype(bool)
     if not y.any() or y.all():
         return empty
-    hashes, sent_of, doc_of, base, first = [], [], [], 0, 0
+    # words of enough documents: a block holds whole documents, so each is counted once there
+    once = []
     for k in B.blocks(texts):
-        s, _, row, h, sent = sentences(k)
-        hashes.append(h)
-        sent_of.append(sent + base)
-        doc_of.append(row + k.first)
-        base += len(s)
-    h, sent, doc = np.concatenate(hashes), np.concatenate(sent_of), np.concatenate(doc_of)
-    pair = np.unique(np.stack([h, doc[sent].astype(np.uint64)], 1), axis=0)
-    vocabulary, count = np.unique(pair[:, 0], return_counts=True)
+        _, _, row, h, sent = sentences(k)
+        owner = row[sent]
+        _, first = np.unique(B.mix64(h + owner.astype(np.uint64) * B.U64(0x9E3779B97F4A7C15)), return_index=True)
+        once.append(h[first])
+    vocabulary, count = np.unique(np.concatenate(once), return_counts=True)
     vocabulary = vocabulary[count >= min_docs]
+    del once, count
     if not len(vocabulary):
         return empty
-    at = np.minimum(np.searchsorted(vocabulary, h), len(vocabulary) - 1)
-    known = vocabulary[at] == h
-    feat, sent = at[known], sent[known]
+    feats, sent_of, doc_of, base = [], [], [], 0
+    for k in B.blocks(texts):
+        s, _, row, h, sent = sentences(k)
+        at = np.minimum(np.searchsorted(vocabulary, h), len(vocabulary) - 1)
+        known = vocabulary[at] == h
+        feats.append(at[known].astype(np.int32))
+        sent_of.append((sent[known] + base).astype(np.int32))
+        doc_of.append(row + k.first)
+        base += len(s)
+    feat, sent, doc = np.concatenate(feats), np.concatenate(sent_of), np.concatenate(doc_of)
+    del feats, sent_of, doc_of
     w, b = np.zeros(len(vocabulary)), -5.0
     m, v, mb, vb = np.zeros_like(w), np.zeros_like(w), 0.0, 0.0
     n = len(y)
