@@ -111,7 +111,7 @@ def fit(texts: pa.Array, langs: list[str]) -> Model:
         uses += np.bincount(rows[row] * len(SCRIPTS) + script, minlength=uses.size).reshape(uses.shape)
     total = counts.sum(1, keepdims=True)
     table = np.log((counts + 0.3) / (total + 0.3 * BUCKETS))
-    table -= table.max(0, keepdims=True)  # 0 for the likeliest; a constant a trigram changes no labelling
+    table -= table.max(0, keepdims=True, initial=-np.inf) if names else 0  # 0 for the likeliest; a constant a trigram changes no labelling
     has = uses >= 0.2 * np.maximum(uses.sum(1, keepdims=True), 1)
     languages = list(names)
     for script in SCRIPTS:

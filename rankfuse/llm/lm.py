@@ -59,8 +59,8 @@ def shard_of(ids: np.ndarray, shards: int) -> np.ndarray:
 def _slot(ids: np.ndarray, level: int, probe: int, bits: np.ndarray | int) -> np.ndarray:
     """Bit position of a probe for (id, level) in a shard of ``bits`` bits."""
     h = B.mix64(ids + B.U64(level * 0x9E3779B97F4A7C15 & 0xFFFFFFFFFFFFFFFF))
-    step = (h >> B.U64(33)) | B.U64(1)
-    at = (((h + step * B.U64(probe)) >> B.U64(16)) & B.U64(0xFFFFFFFF)) * np.asarray(bits).astype(np.uint64) >> B.U64(32)
+    low = B.U64(0xFFFFFFFF)
+    at = ((((h & low) + ((h >> B.U64(32)) | B.U64(1)) * B.U64(probe)) & low) * np.asarray(bits).astype(np.uint64)) >> B.U64(32)
     return at.astype(np.int64)
 
 
