@@ -8,11 +8,12 @@ from __future__ import annotations
 
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import udtf
+from pyspark.sql.types import LongType, StructField, StructType
 
 from .cursor import Source, pipeline, stop_after
 
 
-@udtf(returnType="query_id bigint, rank_out bigint, key bigint, score bigint")
+@udtf(returnType=StructType([StructField(n, LongType()) for n in ("query_id", "rank_out", "key", "score")]))
 class RankJoinTable:
     """Input rows (query_id, input, key, grade, k), partitioned by query_id."""
 

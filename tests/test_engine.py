@@ -167,21 +167,21 @@ def test_stream_of_bands_reports_in_order(spark, sf_dir):
 
 def test_late_rows_are_dropped(spark, tmp_path):
     import datetime as dt
-
-    rows = [(i, dt.datetime(2024, 1, 1) + dt.timedelta(hours=i), 1, "view", 1.0, "{}") for i in range(48)]
-    schema = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
-    path = str(tmp_path / "events.parquet")
-    spark.createDataFrame(rows, schema).coalesce(1).write.parquet(path)
-    spark.createDataFrame([(99, dt.datetime(2023, 12, 1), 1, "view", 1.0, "{}")], schema).coalesce(1).write.mode("append").parquet(path)
     import os
     import time
 
-    files = sorted((f for f in os.listdir(path) if f.endswith(".parquet")), key=lambda f: os.path.getsize(os.path.join(path, f)))
-    now = time.time()
-    os.utime(os.path.join(path, files[1]), (now - 100, now - 100))
-    os.utime(os.path.join(path, files[0]), (now, now))
+    schema = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
+    path = str(tmp_path / "events.parquet")
+    parts = [[dt.datetime(2024, 1, 1 + d, h) for h in range(24)] for d in (0, 1, 2)] + [[dt.datetime(2023, 12, 1)]]  # the last file is late
+    known: set = set()
+    for n, times in enumerate(parts):
+        spark.createDataFrame([(i, t, 1, "view", 1.0, "{}") for i, t in enumerate(times)], schema).coalesce(1).write.mode("append").parquet(path)
+        new = {f for f in os.listdir(path) if f.endswith(".parquet")} - known
+        for f in new:
+            os.utime(os.path.join(path, f), (time.time() - 100 + 10 * n,) * 2)
+        known |= new
     out = stream.run_to_table(stream.tumbling(stream.events_stream(spark, str(tmp_path))), "late").collect()
-    assert all(r["start"].year == 2024 for r in out)
+    assert out and all(r["start"].year == 2024 for r in out)
 
 
 FAST = [n for n in {**rank.SQL, **surface.SQL} if not n.startswith(("emb_q_m4", "emb_q_m5", "emb_q_m6"))]
