@@ -23,6 +23,10 @@ class UnresolvedRange(RuntimeError):
     """Frozen ranges of exhausted inputs overlap, so the next object cannot be told."""
 
 
+class SearchLimit(RuntimeError):
+    """A best-first search held more states than it was allowed."""
+
+
 @dataclass(frozen=True)
 class Item:
     key: object
@@ -90,6 +94,11 @@ class RangeRankJoin:
         self.max_buffer = 0
         self.last_bound = math.inf
         self.reported = 0
+        self.changes = 0
+        self._kept_bottoms: tuple = (-1, None)
+        self._hopes: list = []  # heap of (-highest worst grade an object can have by what was read, key)
+        self._hope: dict[object, float] = {}
+        self._blockers: tuple = ()  # the two objects of the highest best grades at the last scan
 
     # -- knowledge -------------------------------------------------------
 
@@ -102,10 +111,18 @@ class RangeRankJoin:
                 return now
         return v[0], v[1]
 
+    def version(self) -> int:
+        """Changes whenever anything below or here does."""
+        return self.changes + sum(x.version() if isinstance(x, RangeRankJoin) else 0 for x in (self.left, self.right))
+
     def _bottoms(self) -> tuple[float, float]:
+        now = self.version()
+        if self._kept_bottoms[0] != now:
+            self._kept_bottoms = (now, self._find_bottoms())
+        return self._kept_bottoms[1]
+
+    def _find_bottoms(self) -> tuple[float, float]:
         low = self.floor if self.left.exhausted else self.left_bottom
-        if self.ranges == "live" and isinstance(self.left, RangeRankJoin):
-            low = self.floor if self.left.exhausted else min(low, self.left.ceiling())
         return low, self.floor if self.right.exhausted else self.right_bottom
 
     def range_of(self, key):
@@ -127,22 +144,22 @@ class RangeRankJoin:
         lb, rb = self._bottoms()
         return math.inf if math.isinf(lb) or math.isinf(rb) else self.t((lb, rb))
 
-    def ceiling(self) -> float:
-        """No object still to be reported can be graded better."""
-        lb, rb = self._bottoms()
-        top = self.threshold() if not (self.left.exhausted and self.right.exhausted) else self.floor
-        for k in self.waiting:
-            top = max(top, self._bounds(k, self.seen[k], lb, rb)[1])
-        return top
-
     def bound(self) -> float:
         return self.floor if self.exhausted else self.last_bound
 
+    def _blocked(self, lb: float, rb: float) -> bool:
+        """Whether the objects that stood in the way at the last scan still do, so that another scan is spared."""
+        if len(self._blockers) < 2 or not all(k in self.waiting for k in self._blockers):
+            return False
+        first, second = (self._bounds(k, self.seen[k], lb, rb)[1] for k in self._blockers)
+        return first > -self._hopes[0][0] and second > self._hope[self._blockers[0]]
+
     # -- work ------------------------------------------------------------
 
     def _take(self, side: int) -> None:
         child = self.left if side == 0 else self.right
         item = child.next()
+        self.changes += 1
         if item is None:
             return
         self.reads[side] += 1
@@ -157,6 +174,16 @@ class RangeRankJoin:
         elif v[2 * side] is not None:
             raise ValueError(f"key {item.key!r} occurs twice in an input")
         v[2 * side], v[2 * side + 1] = item.worst, item.best
+        if item.key in self.waiting:
+            hope = self.t((self.floor if v[1] is None else v[1], self.floor if v[3] is None else v[3]))
+            self._hope[item.key] = hope
+            heapq.heappush(self._hopes, (-hope, item.key))
+
+    def _hopeless(self, top: float, strict: bool) -> bool:
+        """Whether no waiting object can reach the threshold; spares the scan of the buffer."""
+        while self._hopes and (self._hopes[0][1] not in self.waiting or -self._hopes[0][0] != self._hope[self._hopes[0][1]]):
+            heapq.heappop(self._hopes)
+        return not self._hopes or -self._hopes[0][0] < top or (strict and -self._hopes[0][0] == top)
 
     def _reportable(self) -> Item | None:
         if not self.waiting:
@@ -165,7 +192,10 @@ class RangeRankJoin:
         done = self.left.exhausted and self.right.exhausted
         top = -math.inf if done else self.threshold()
         strict = self.ties == "canonical"
+        if not done and (self._hopeless(top, strict) or self._blocked(lb, rb)):
+            return None
         worst = {k: self._bounds(k, self.seen[k], lb, rb) for k in self.waiting}
+        self._blockers = tuple(heapq.nlargest(2, worst, key=lambda k: worst[k][1]))
         ready = [k for k in worst if self.report == "any" or done or None not in self.seen[k]]
         if self.ranges == "exact":
             ready = [k for k in ready if worst[k][0] == worst[k][1]]
@@ -185,6 +215,7 @@ class RangeRankJoin:
             found = self._reportable()
             if found:
                 self.waiting.discard(found.key)
+                self.changes += 1
                 self.last_bound = found.best
                 self.reported += 1
                 return found
@@ -248,9 +279,11 @@ class BestFirst:
     ``on(keys)`` judges a full or partial list of keys.  A state assigns the first
     variables and has a place in the next input; the state with the highest bound
     is expanded into the assignment of that place and the move to the next place.
+    More than ``max_states`` expansions, if given, end the search with SearchLimit.
     """
 
-    def __init__(self, inputs: Sequence, on: Callable[[tuple], bool] | None = None, combine: Combine | None = None, tie: str = "complete_first"):
+    def __init__(self, inputs: Sequence, on: Callable[[tuple], bool] | None = None, combine: Combine | None = None, tie: str = "complete_first", max_states: int | None = None):
+        self.left_to_do = math.inf if max_states is None else max_states
         self.inputs = [_Lazy(x) for x in inputs]
         self.on = on or (lambda keys: all(k == keys[0] for k in keys))
         self.t = (combine or total()).value
@@ -280,6 +313,9 @@ class BestFirst:
         m = len(self.inputs)
         while self.heap:
             upper, _, keys, _, chosen, place = heapq.heappop(self.heap)
+            self.left_to_do -= 1
+            if self.left_to_do < 0:
+                raise SearchLimit("too many states")
             n = len(chosen)
             if n == m:
                 self.last = -upper
@@ -387,12 +423,12 @@ def pipeline(inputs: Sequence, combine: Combine | None = None, p: int | str | Se
     return top
 
 
-def best_first_pipeline(inputs: Sequence, combine: Combine | None = None, tie: str = "complete_first") -> SameKey:
+def best_first_pipeline(inputs: Sequence, combine: Combine | None = None, tie: str = "complete_first", max_states: int | None = None) -> SameKey:
     """Left-deep pipeline of binary best-first joins on the key."""
     c = combine or total()
     top = inputs[0]
     for i in range(len(inputs) - 1):
-        top = SameKey(BestFirst([top, inputs[i + 1]], combine=c.pair(i), tie=tie))
+        top = SameKey(BestFirst([top, inputs[i + 1]], combine=c.pair(i), tie=tie, max_states=max_states))
     return top
 
 

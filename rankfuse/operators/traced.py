@@ -84,7 +84,10 @@ def measure(op: str, k: int, p: int | str | Sequence[int] = 1, **how) -> Callabl
             return [metric(op, m, k, str(p), j.accesses(), j.buffers(), edges=j.edges())]
         if op in ("best_first", "best_first_pipeline"):
             j = C.BestFirst(sources, **how) if op == "best_first" else C.best_first_pipeline(sources, **how)
-            C.stop_after(j, k)
+            try:
+                C.stop_after(j, k)
+            except C.SearchLimit:
+                return [metric(f"{op} (not ended)", m, k, "", j.accesses(), j.buffers())]
             return [metric(op, m, k, "", j.accesses(), j.buffers())]
         if op in ("multiway", "complete"):
             j = C.MultiWay(sources, need="complete" if op == "complete" else "any", **how)

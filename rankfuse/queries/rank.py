@@ -464,6 +464,47 @@ def _worked_example(s, d):
 add("trace_paper_example", _worked_example, "SELECT * FROM (VALUES (1::BIGINT, 10::BIGINT, 14::BIGINT, 2::BIGINT), (2, 10, 10, 2), (3, 8, 8, 3), (4, 6, 6, 4)) t(key, worst, best, depth)")
 
 
+# experiments: counts of the whole studies, each in one task over the lists ----------
+_COUNTS = "plan string, m int, k int, accesses bigint, pages bigint, random_accesses bigint, max_buffer bigint"
+
+
+def _study(family: str, m: int, cases: list[tuple]) -> Query:
+    """``cases``: (label, operator, lists to use, k, p, options)."""
+
+    def walk(sources):
+        rows = [x.rows for x in sources]
+        out = []
+        for label, op, which, k, p, how in cases:
+            r = traced.measure(op, k, p, **how)([C.Source(rows[i]) for i in which])[0]
+            out.append((f"{label} {r[0].removeprefix(op)}".strip(), r[1], r[2], r[4], r[5], r[6], r[7]))
+        return out
+
+    return lambda s, d: traced.over_lists(lists(s, d, family, m), walk, _COUNTS)
+
+
+_LIVE, _LIMIT = {"ranges": "live", "ties": "any"}, {"max_states": 50_000}
+_KS = (5, 10, 20, 40, 60, 80, 100)
+QUERIES["exp_e0_plans"] = _study("part", 3, [(n, op, (0, 1, 2), k, p, how) for k in (5, 20, 50) for n, op, p, how in (("p=1", "range", 1, _LIVE), ("p=3 on top", "range", [1, 3], _LIVE), ("multi-way", "multiway", 1, {}))])
+QUERIES["exp_e1_operators_by_k"] = _study("part", 3, [(op, op, (0, 1, 2), k, p, how) for k in _KS for op, p, how in (("range", 2, _LIVE), ("best_first_pipeline", 1, _LIMIT), ("multiway", 1, {}))])
+QUERIES["exp_e2_operators_by_m"] = _study("part", 6, [(op, op, tuple(range(m)), 20, p, how) for m in range(2, 5) for op, p, how in (("range", 2, _LIVE), ("best_first_pipeline", 1, _LIMIT), ("multiway", 1, {}))])
+QUERIES["exp_e3_p_sweep"] = _study("part", 3, [(f"p={p}", "range", (0, 1, 2), k, [1, p], _LIVE) for k in _KS for p in (1, 2, 3, 4)])
+QUERIES["exp_e4_p_by_m"] = _study("part", 6, [(f"p={p}", "range", tuple(range(m)), 20, p, _LIVE) for m in range(2, 5) for p in (1, 2, "by_stage")])
+_PAIRS = [(a, b, *(i for i in range(4) if i not in (a, b))) for a in range(4) for b in range(a + 1, 4)]
+QUERIES["exp_e5_orders"] = _study("part", 4, [("".join(str(i + 1) for i in o), "range", o, 20, 2, _LIVE) for o in _PAIRS])
+QUERIES["exp_e6_orders_best_first"] = _study("part", 4, [("".join(str(i + 1) for i in o), "best_first_pipeline", o, 20, 1, _LIMIT) for o in _PAIRS])
+
+
+def _depths(s, d):
+    def walk(sources):
+        rows = [x.rows for x in sources]
+        return [(op, traced.measure(op, K)([C.Source(r) for r in rows])[0][8][0]) for op in ("multiway", "complete", "fa", "ta")]
+
+    return traced.over_lists(lists(s, d, "part", 3), walk, "plan string, depth bigint")
+
+
+add("exp_e10_depths", _depths, " UNION ALL ".join(f"SELECT '{op}' AS plan, depth FROM ({SQL[f'trace_{n}_depth_k20']})" for op, n in (("multiway", "nra"), ("complete", "sc"), ("fa", "fa"), ("ta", "ta"))))
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Pipeline of three lists of parts with balancing factor 2, the best 20."""
     return QUERIES["rgj_pipeline_m3_part"](spark, sf_dir)
