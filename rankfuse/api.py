@@ -27,6 +27,7 @@ class RankedFrame:
     strategy: str = "auto"  # auto, rounds or naive
     handed_out: int = 0
     report: bulk.Report = field(default_factory=bulk.Report)
+    stats: bulk.Stats | None = None  # found once, used by every later batch
 
     def stop_after(self, k: int) -> DataFrame:
         """The k best as (rank_out, key, score): exact, best first, ties by key."""
@@ -41,11 +42,12 @@ class RankedFrame:
             return bulk.finish(inputs[0].select("key", F.col("grade").alias("score")), k)
         how = self.strategy
         if how == "auto":
-            how, _ = rules.choose(inputs, k, combine)
+            self.stats = self.stats or bulk.statistics(inputs)
+            how, _ = rules.choose(inputs, k, combine, stats=self.stats)
         if how == "naive":
             self.report.plan = "one pass"
             return bulk.naive(inputs, k, combine, match)
-        return bulk.multiway(inputs, k, combine, match, depths, report=self.report)
+        return bulk.multiway(inputs, k, combine, match, depths, report=self.report, stats=self.stats)
 
     def _nested(self, node: Node, k: int) -> DataFrame:
         """Trees whose functions differ by level: scores from the bottom up."""

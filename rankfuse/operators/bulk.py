@@ -35,6 +35,34 @@ CANDIDATES_PER_K = 200
 BROADCAST_ROWS = 1_000_000
 
 
+#: Shares of an input whose cut-offs one statistics job gives: powers of two for the rounds, even steps for estimates.
+GRID = [2.0**-j for j in range(21)]
+EVEN = [i / 16 for i in range(1, 16)]
+
+
+@dataclass
+class Stats:
+    """Cut-off grades of each input by share, and row counts; one job for all inputs."""
+
+    edges: list[dict[float, float]]
+    counts: list[int]
+
+    @property
+    def largest(self) -> int:
+        return max([*self.counts, 1])
+
+
+def statistics(inputs: Sequence[DataFrame]) -> Stats:
+    shares = sorted({*GRID, *EVEN})
+    edges, counts = grade_cuts(list(inputs), shares)
+    return Stats([dict(zip(shares, e, strict=True)) for e in edges], counts)
+
+
+def snapped(share: float) -> float:
+    """The next share of the grid that is at least this."""
+    return min([g for g in GRID if g >= share], default=1.0)
+
+
 @dataclass
 class Report:
     """What a bulk join did; filled while it runs."""
@@ -120,7 +148,7 @@ def lookup(inputs: Sequence[DataFrame], keys: DataFrame, n: int) -> DataFrame:
     return grades_by_key([x.join(side, "key", "left_semi") for x in inputs])
 
 
-def multiway(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum", match: str = "outer", weights: Sequence[float] | None = None, first_share: float | None = None, report: Report | None = None, stats: tuple | None = None) -> DataFrame:
+def multiway(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum", match: str = "outer", weights: Sequence[float] | None = None, first_share: float | None = None, report: Report | None = None, stats: Stats | None = None) -> DataFrame:
     """Exact top k of m ranked inputs: (rank_out, key, score).
 
     ``weights`` are relative depths of the inputs (a balancing factor p reads p
@@ -131,20 +159,17 @@ def multiway(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum"
     report = report if report is not None else Report()
     report.plan = "prefix rounds"
     depth = list(weights or [1.0] * m)
-    rounds: list[float] = []
-    _, counts = stats or grade_cuts(list(inputs), [1.0])
-    largest = max([*counts, 1])
+    stats = stats or statistics(inputs)
+    largest = stats.largest
     share = first_share or min(1.0, FIRST_FACTOR * max(k, 1) / largest)
+    ladder: list[list[float]] = []
     while share < 1.0:
-        rounds.append(share)
+        ladder.append([snapped(min(1.0, share * d / min(depth))) for d in depth])
         share *= GROWTH
-    ladder = [[min(1.0, s * d / min(depth)) for d in depth] for s in rounds]
-    edges, counts = grade_cuts(list(inputs), sorted({x for step in ladder for x in step if x < 1.0})) if ladder else ([[]] * m, counts)
-    names = sorted({x for step in ladder for x in step if x < 1.0})
     for step in [*ladder, [1.0] * m]:
         report.rounds += 1
         report.shares.append(step)
-        cutoffs = [None if s >= 1.0 else edges[i][names.index(s)] for i, s in enumerate(step)]
+        cutoffs = [None if s >= 1.0 else stats.edges[i][s] for i, s in enumerate(step)]
         report.cuts.append(cutoffs)
         if all(x is None for x in cutoffs):
             return naive(inputs, k, c, match)
@@ -198,23 +223,22 @@ def cutoff_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "s
     return naive(inputs, k, c)
 
 
-def estimate_depth(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum", steps: int = 32) -> float:
+def estimate_depth(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum", stats: Stats | None = None) -> float:
     """Share of the lists that a multi-way join reads, from grade quantiles alone (inputs taken as independent).
 
     The score at rank k of the sum is estimated from the quantile functions by a
     normal tail; the stop depth is where the cut-offs add up to less.
     """
-    c = resolve(combine)
-    shares = [min(1.0, (i / steps) ** 2) for i in range(1, steps + 1)]
-    edges, counts = grade_cuts(list(inputs), shares)
-    n = max([*counts, 1])
-    mids = [[sum(e) / len(e) for e in edges]]
-    spread = sum(sum((v - mu) ** 2 for v in e) / len(e) for e, mu in zip(edges, mids[0], strict=True)) ** 0.5
     from statistics import NormalDist
 
-    z = NormalDist().inv_cdf(max(1e-9, min(1 - 1e-9, 1 - k / n)))
-    goal = c.value(mids[0]) + z * spread
-    for s, i in zip(shares, range(steps), strict=True):
-        if c.value([e[i] for e in edges]) <= goal:
+    c = resolve(combine)
+    stats = stats or statistics(inputs)
+    even = [[e[s] for s in EVEN] for e in stats.edges]
+    mids = [sum(e) / len(e) for e in even]
+    spread = sum(sum((v - mu) ** 2 for v in e) / len(e) for e, mu in zip(even, mids, strict=True)) ** 0.5
+    z = NormalDist().inv_cdf(max(1e-9, min(1 - 1e-9, 1 - k / stats.largest)))
+    goal = c.value(mids) + z * spread
+    for s in sorted({*GRID, *EVEN}):
+        if c.value([e[s] for e in stats.edges]) <= goal:
             return s
     return 1.0

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.combine import Combine, Weighted, weighted
-from ..operators.bulk import estimate_depth
+from ..operators.bulk import Stats, estimate_depth
 from .nodes import Join, Keep, Node, Scan, Select, StopAfter, leaves
 
 #: Share of the lists beyond which scoring everything in one pass is cheaper than rounds.
@@ -97,11 +97,11 @@ def factors(stages: int, p: int | str | list[int], k: int = 20) -> list[int]:
     return [p] * stages if isinstance(p, int) else list(p)
 
 
-def choose(inputs: list[DataFrame], k: int, combine: Combine, key_join: bool = True) -> tuple[str, float]:
+def choose(inputs: list[DataFrame], k: int, combine: Combine, key_join: bool = True, stats: Stats | None = None) -> tuple[str, float]:
     """Algorithm and estimated share of the lists to read: ``best_first`` for other than key joins, ``naive`` for deep stops, else ``rounds``."""
     if not key_join:
         return "best_first", 1.0
-    share = estimate_depth(inputs, k, combine)
+    share = estimate_depth(inputs, k, combine, stats)
     return ("naive" if share > NAIVE_SHARE else "rounds"), share
 
 
