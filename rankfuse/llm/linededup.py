@@ -297,21 +297,23 @@ def _with_last(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[bool, pa.Rec
     yield True, None
 
 
-def remove(docs: DataFrame, dropped: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def remove(docs: DataFrame, dropped: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_bytes: int = MIN_BYTES) -> DataFrame:
     """Documents without the dropped lines, with all their columns.
 
-    Documents that lose every line go; all others stay, also those of null or
-    empty text and those with a null id.  A column ``n_chars`` follows the text.
+    Documents that lose lines and keep none of ``min_bytes`` go, as what is left of
+    a copy are scraps; all others stay, also those of null or empty text and those
+    with a null id.  A column ``n_chars`` follows the text.
     """
     per = written(dropped.groupBy("doc_id").agg(F.collect_set("line_no").alias("gone")), "gone-lines").select(F.col("doc_id").alias("__id"), F.col("gone").alias("__gone"))
     side = keys_side(per, dropped.count(), 16)
     joined = docs.join(side, docs[id_col] == side["__id"], "left")
     gone = side["__gone"]
     parts = F.split(docs[text_col], "\n", -1)
-    rest = F.array_join(F.filter(parts, lambda x, i: ~F.array_contains(gone, i)), "\n")
+    kept = F.filter(parts, lambda x, i: ~F.array_contains(gone, i))
+    rest = F.array_join(kept, "\n")
     left = F.when(gone.isNull(), docs[text_col]).otherwise(rest)
     columns = [left.alias(c) if c == text_col else docs[c] for c in docs.columns]
-    out = joined.where(gone.isNull() | (F.size(gone) < F.size(parts))).select(*columns)
+    out = joined.where(gone.isNull() | F.exists(kept, lambda x: F.octet_length(x) >= min_bytes)).select(*columns)
     if "n_chars" in docs.columns and text_col != "n_chars":
         out = out.withColumn("n_chars", F.when(F.col(text_col).isNotNull(), F.length(text_col)).cast(dict(docs.dtypes)["n_chars"]))
     return out

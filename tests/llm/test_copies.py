@@ -78,7 +78,8 @@ def test_lines_against_brute_force(spark):
     gone = {(g[0], g[1]) for g in got}
     for d, t in docs:
         keep = [line for i, line in enumerate(t.split("\n")) if (d, i) not in gone]
-        assert left.get(d) == ("\n".join(keep) if keep else None)
+        lost = len(keep) <= t.count("\n")
+        assert left.get(d) == ("\n".join(keep) if not lost or any(len(x.encode()) >= 16 for x in keep) else None)
 
 
 def test_lines_equal_sql(spark, sf_dir, duck):
