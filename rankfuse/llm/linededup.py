@@ -21,7 +21,7 @@ from . import bytescan as B
 from .frames import BROADCAST_BYTES, keys_side, only, written
 
 LIMIT = 2
-#: Shorter lines are no evidence of copying and are neither compared nor removed.
+#: Shorter lines take no part in the edit join; ``short`` has them compared for equality.
 MIN_BYTES = 16
 PAIRS_AT_ONCE = 1 << 18
 
@@ -193,13 +193,14 @@ def _small(u: list[int], v: list[int]) -> int:
     return row[-1]
 
 
-def duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", limit: int = LIMIT, min_bytes: int = MIN_BYTES) -> DataFrame:
+def duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", limit: int = LIMIT, min_bytes: int = MIN_BYTES, short: bool = False) -> DataFrame:
     """Lines that repeat an earlier line.
 
     Lines are ordered by (doc_id, line_no), line_no from 0.  A line of at least
-    ``min_bytes`` goes if an earlier one is within ``limit`` edits of it.  Returns
-    (doc_id, line_no, kept_doc_id, kept_line_no, distance) with the earliest such
-    line.  Rows with a null id or text take no part.  Rows that repeat a doc_id
+    ``min_bytes`` goes if an earlier one is within ``limit`` edits of it; with
+    ``short``, a shorter one that is not empty goes if an earlier one equals it.
+    Returns (doc_id, line_no, kept_doc_id, kept_line_no, distance) with the earliest
+    such line.  Rows with a null id or text take no part.  Rows that repeat a doc_id
     share the places of its lines: equal lines at one place are one line.  Empty
     texts and tables give no rows; other columns are ignored.
     """
@@ -210,7 +211,7 @@ def duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
     def list_lines(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         for k in B.blocks(batch.column(1)):
-            s, e, row, no = _lines(k, min_bytes)
+            s, e, row, no = _lines(k, 1 if short else min_bytes)
             h1, h2 = (B.RangeHash(k.data, lane)(s, e) & ~B.U64(1 - lane) for lane in (0, 1))
             yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(row + k.first)), pa.array(no.astype(np.int32)), pa.array(h1.view(np.int64)), pa.array(h2.view(np.int64))], names=["doc_id", "line_no", "h1", "h2"])
 

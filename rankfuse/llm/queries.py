@@ -20,6 +20,11 @@ def repeated_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     return linededup.duplicates(table(spark, sf_dir, "documents"))
 
 
+def repeated_lines_all(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Lines of every length; op2's SQL has those of at least 16 bytes."""
+    return linededup.duplicates(table(spark, sf_dir, "documents"), short=True)
+
+
 def toxic_sentences(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return toxicity.offending(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
@@ -72,6 +77,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op8_lm_scores": language_model_scores,
     "op9_benchmark_leaks": benchmark_leaks,
     "op10_near_copy_groups": near_copy_groups,
+    "repeated_lines_all": repeated_lines_all,
 }
 
 ORACLE_SQL: dict[str, str] = {
@@ -116,4 +122,19 @@ ORACLE_SQL: dict[str, str] = {
                row_number() OVER (PARTITION BY url_key ORDER BY ts, page_id, digest) AS capture_no
         FROM c
     """,
+    "repeated_lines_all": """
+        WITH lines AS (
+            SELECT doc_id, unnest(string_split(text, chr(10))) AS line, unnest(range(len(string_split(text, chr(10))))) AS i FROM documents
+        ), d AS (
+            SELECT line, strlen(line) AS n, min((doc_id, i)) AS first FROM lines WHERE line <> '' GROUP BY line
+        ), close AS (
+            SELECT x.line, min((y.first, levenshtein(x.line, y.line))) AS kept
+            FROM d x JOIN d y ON y.n BETWEEN x.n - 2 AND x.n + 2 AND y.first < x.first
+            WHERE x.n >= 16 AND y.n >= 16 AND levenshtein(x.line, y.line) <= 2 GROUP BY x.line
+        )
+        SELECT DISTINCT l.doc_id, l.i::INT AS line_no, coalesce(kept[1], first)[1] AS kept_doc_id, coalesce(kept[1], first)[2]::INT AS kept_line_no,
+               coalesce(kept[2], 0)::INT AS distance
+        FROM lines l JOIN d USING (line) LEFT JOIN close USING (line)
+        WHERE kept IS NOT NULL OR (l.doc_id, l.i) <> first
+    """,
 }

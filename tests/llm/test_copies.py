@@ -3,6 +3,7 @@
 import random
 import re
 
+import corpus_pipeline
 import numpy as np
 import pytest
 from comparing import rows_equal
@@ -86,6 +87,18 @@ def test_lines_equal_sql(spark, sf_dir, duck):
     rows_equal(queries.repeated_lines(spark, sf_dir), duck, queries.ORACLE_SQL["op2_repeated_lines"])
 
 
+def test_short_lines_equal_sql(spark, sf_dir, duck):
+    rows_equal(queries.repeated_lines_all(spark, sf_dir), duck, queries.ORACLE_SQL["repeated_lines_all"])
+
+
+def test_short_repeats_go(spark):
+    docs = spark.createDataFrame([(1, "Home\n日本語\n\na line that is long enough"), (2, "日本語\nHome\n\nHame, another long line"), (3, "a line that is long enouch\nHome")], "doc_id bigint, text string")
+    got = linededup.duplicates(docs, short=True)
+    assert sorted(map(tuple, got.collect())) == [(2, 0, 1, 1, 0), (2, 1, 1, 0, 0), (3, 0, 1, 3, 1), (3, 1, 1, 0, 0)]
+    stage = corpus_pipeline.repeated_lines_go(spark, docs, "")
+    assert {r["doc_id"]: r["text"] for r in stage.collect()}[2] == "\nHame, another long line"
+
+
 def test_line_candidates_beyond_the_broadcast(spark, sf_dir, monkeypatch):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     want = set(map(tuple, linededup.duplicates(docs).collect()))
