@@ -19,8 +19,8 @@ def toxic_documents_go(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 
 def repeated_lines_go(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without lines that (nearly) repeat an earlier one, or equal it if they are short; documents of such lines only go. Nulls and empty texts stay."""
-    return linededup.remove(docs, linededup.duplicates(docs, short=True))
+    """Documents without lines that (nearly) repeat an earlier one, or equal it if they are short; documents that lose lines and keep no non-empty one go. Nulls and empty texts stay."""
+    return linededup.remove(docs, linededup.duplicates(docs, short=True), min_bytes=1)
 
 
 def near_copies_go(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

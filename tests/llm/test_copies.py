@@ -99,6 +99,13 @@ def test_short_repeats_go(spark):
     assert {r["doc_id"]: r["text"] for r in stage.collect()}[2] == "\nHame, another long line"
 
 
+def test_documents_keep_their_short_lines(spark):
+    licence = "This work may be copied freely."
+    docs = spark.createDataFrame([(1, licence), (2, licence + "\nred\nblue"), (3, licence + "\nred\n"), (4, licence)], "doc_id bigint, text string")
+    left = {r["doc_id"]: r["text"] for r in corpus_pipeline.repeated_lines_go(spark, docs, "").collect()}
+    assert left == {1: licence, 2: "red\nblue"}
+
+
 def test_line_candidates_beyond_the_broadcast(spark, sf_dir, monkeypatch):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     want = set(map(tuple, linededup.duplicates(docs).collect()))
