@@ -180,17 +180,25 @@ def _batch(s, d):
     return query_batch(G.table(s, d, "embeddings"), "vec_id", "embedding", [0, 1, 2, 3, 4, 5, 6, 7, 8, 9], [(0, 32), (32, 48), (48, 57)], K)
 
 
-def _batch_sql() -> str:
+def _batch_all(s, d):
+    """Every row is a query; emb_q_batch shows the form for a few."""
+    from ..sources.nn import all_neighbours
+
+    return all_neighbours(G.table(s, d, "embeddings"), "vec_id", "embedding", [(0, 32), (32, 48), (48, 57)], K)
+
+
+def _batch_sql(where: str = "WHERE vec_id < 10") -> str:
     terms = []
     for a, b in ((0, 32), (32, 48), (48, 57)):
         pair = f"list_zip(CAST(e.embedding[{a + 1}:{b}] AS DOUBLE[]), CAST(q.embedding[{a + 1}:{b}] AS DOUBLE[]))"
         total = f"list_reduce(list_prepend(0.0::DOUBLE, list_transform({pair}, lambda p: (p[1] - p[2]) * (p[1] - p[2]))), lambda x, y: x + y)"
         terms.append(f"CAST(floor(1000000.0 / (1.0 + sqrt({total})) + 0.5) AS BIGINT)")
-    inner = f"SELECT q.vec_id AS query_id, e.vec_id AS key, {' + '.join(terms)} AS score FROM embeddings e, (SELECT vec_id, embedding FROM embeddings WHERE vec_id < 10) q"
+    inner = f"SELECT q.vec_id AS query_id, e.vec_id AS key, {' + '.join(terms)} AS score FROM embeddings e, (SELECT vec_id, embedding FROM embeddings {where}) q"
     return f"SELECT query_id, rank_out, key, score FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, key) AS rank_out FROM ({inner})) WHERE rank_out <= {K}"
 
 
 add("emb_q_batch", _batch, _batch_sql())
+add("emb_q_batch_all", _batch_all, _batch_sql(""))
 
 # baselines ----------------------------------------------------------------
 for _name, _run in {

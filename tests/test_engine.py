@@ -157,6 +157,18 @@ def test_nearest(spark, sf_dir):
     assert len({r["key"] for r in exact} & {r["key"] for r in loose}) >= 5
 
 
+def test_all_neighbours_equal_the_batch_of_all(spark):
+    rng = random.Random(9)
+    rows = [(i, [rng.random() for _ in range(8)]) for i in range(150)]
+    rows += [(i + 200, v) for i, v in rows[:30]]
+    e = spark.createDataFrame(rows, "vec_id bigint, embedding array<float>")
+    slices = [(0, 4), (4, 7)]
+    want = nn.query_batch(e, "vec_id", "embedding", [i for i, _ in rows], slices, 7)
+    for block in (40, 4096):
+        got = nn.all_neighbours(e, "vec_id", "embedding", slices, 7, block)
+        assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+
+
 def test_stream_of_bands_reports_in_order(spark, sf_dir):
     path = streams._band_files(spark, sf_dir)
     s = spark.readStream.schema("query bigint, input bigint, key bigint, grade bigint").option("maxFilesPerTrigger", 1).parquet(path)
