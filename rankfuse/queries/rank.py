@@ -367,7 +367,7 @@ def _trace_binary(p: int):
     def run(s, d):
         def walk(sources):
             j = C.RangeRankJoin(*sources, p=p, ties="any")
-            return [(i.key, i.depths[0], int(i.worst), int(i.best)) for i in C.stop_after(j, K) if i.depths[0] < _GRID]
+            return [(i.key, i.depths[0], int(i.worst), int(i.best)) for i in C.stop_after(j, K)]
 
         return traced.over_lists(lists(s, d, "part", 2), walk, "key bigint, left_depth bigint, worst bigint, best bigint").groupBy("left_depth").agg(F.count(F.lit(1)).alias("reported"))
 

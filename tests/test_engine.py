@@ -169,6 +169,34 @@ def test_all_neighbours_equal_the_batch_of_all(spark):
         assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
 
 
+@pytest.mark.parametrize("p", [1, 2])
+def test_trace_reports_below_the_grid(spark, monkeypatch, p):
+    n, rng = 8000, random.Random(10)
+    grades = [rng.sample(range(1, 10**6), n) for _ in range(2)]
+    x = [spark.createDataFrame(list(enumerate(g)), "key bigint, grade bigint") for g in grades]
+    monkeypatch.setattr(rank, "lists", lambda *_: x)
+    got = {r["left_depth"]: r["reported"] for r in rank._trace_binary(p)[0](spark, "").collect()}
+    order = [sorted(range(n), key=lambda key, g=g: -g[key]) for g in grades]
+    firsts: dict = {}
+    for d in range(1, n // p):
+        met = [set(order[0][:d]), set(order[1][: d * p])]
+        low = [grades[0][order[0][d - 1]], grades[1][order[1][d * p - 1]]]
+        state = sorted(((-sum(g[key] for g, m in zip(grades, met, strict=True) if key in m), -sum(g[key] if key in m else v for g, m, v in zip(grades, met, low, strict=True)), key) for key in met[0] | met[1]))
+        later = [sum(low)] * (len(state) + 1)
+        for j in range(len(state) - 1, -1, -1):
+            later[j] = max(later[j + 1], -state[j][1])
+        for j, (w, _, key) in enumerate(state):
+            if -w < later[j + 1]:
+                break
+            firsts.setdefault(key, d)
+        if len(firsts) >= rank.K:
+            break
+    want: dict = {}
+    for d in sorted(firsts.values())[: rank.K]:
+        want[d] = want.get(d, 0) + 1
+    assert max(want) > rank._GRID and got == want
+
+
 def test_stream_of_bands_reports_in_order(spark, sf_dir):
     path = streams._band_files(spark, sf_dir)
     s = spark.readStream.schema("query bigint, input bigint, key bigint, grade bigint").option("maxFilesPerTrigger", 1).parquet(path)
