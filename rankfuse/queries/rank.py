@@ -423,6 +423,23 @@ def _buffer_by_depth(s, d):
 add("trace_nra_buffer_by_depth", _buffer_by_depth, f"WITH {_THREE}, a AS (SELECT key, min(r) AS first FROM (SELECT key, r FROM l0 UNION ALL SELECT key, r FROM l1 UNION ALL SELECT key, r FROM l2) GROUP BY key) SELECT d AS depth, (SELECT count(*) FROM a WHERE first <= d) AS met FROM range(1, 65) t(d)")
 
 
+def _buffer_to_end(s, d):
+    def walk(sources):
+        seen: set = set()
+        out = []
+        while items := [item for x in sources if (item := x.next()) is not None]:
+            seen.update(item.key for item in items)
+            out.append((len(out) + 1, len(seen)))
+        return out
+
+    return traced.over_lists(lists(s, d, "part", 3), walk, "depth bigint, met bigint")
+
+
+add("trace_nra_buffer_to_end", _buffer_to_end, f"""WITH {_THREE}, a AS (SELECT key, r FROM l0 UNION ALL SELECT key, r FROM l1 UNION ALL SELECT key, r FROM l2),
+    f AS (SELECT first, count(*) AS n FROM (SELECT min(r) AS first FROM a GROUP BY key) GROUP BY first)
+    SELECT r AS depth, CAST(sum(coalesce(n, 0)) OVER (ORDER BY r) AS BIGINT) AS met FROM (SELECT DISTINCT r FROM a) LEFT JOIN f ON first = r""")
+
+
 def _synthetic(s: SparkSession, n: int, reverse: bool) -> list[DataFrame]:
     a = s.range(1, n + 1).select(F.col("id").alias("key"), (F.lit(n + 1) - F.col("id")).alias("grade"))
     return [a, s.range(1, n + 1).select(F.col("id").alias("key"), F.col("id").alias("grade")) if reverse else a]

@@ -197,6 +197,12 @@ def test_trace_reports_below_the_grid(spark, monkeypatch, p):
     assert max(want) > rank._GRID and got == want
 
 
+def test_buffer_is_walked_to_the_end(spark, sf_dir):
+    got = rank.QUERIES["trace_nra_buffer_to_end"](spark, sf_dir)
+    n = spark.read.parquet(f"{sf_dir}/part.parquet").count()
+    assert n > 64 and tuple(got.orderBy(F.desc("depth")).first()) == (n, n)
+
+
 def test_stream_of_bands_reports_in_order(spark, sf_dir):
     path = streams._band_files(spark, sf_dir)
     s = spark.readStream.schema("query bigint, input bigint, key bigint, grade bigint").option("maxFilesPerTrigger", 1).parquet(path)
