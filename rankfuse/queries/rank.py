@@ -84,6 +84,18 @@ add("rgj_inner_missing_user", lambda s, d: api.rank_pipeline(_first_day(s, d), m
 add("rgj_outer_missing_user", lambda s, d: api.rank_pipeline(_first_day(s, d), strategy="rounds").stop_after(K), G.topk_sql(_DAY_SQL, K))
 
 
+def _user_days(spark: SparkSession, sf_dir: str) -> list[DataFrame]:
+    """Grades of each user and day (days since 1970 below 100,000) over all events."""
+    events = G.table(spark, sf_dir, "events")
+    key = F.col("user_id") * 100000 + F.unix_date(F.col("ts").cast("date"))
+    return [events.where(F.col("event_type") == e).groupBy(key.cast("bigint").alias("key")).agg(F.sum(F.round(F.abs("value") * 100).cast("bigint")).alias("grade")) for e in ("purchase", "view", "click")]
+
+
+_USER_DAY_SQL = [f"SELECT CAST(user_id * 100000 + (CAST(ts AS DATE) - DATE '1970-01-01') AS BIGINT) AS key, CAST(sum(CAST(round(abs(value) * 100) AS BIGINT)) AS BIGINT) AS grade FROM events WHERE event_type = '{e}' GROUP BY 1" for e in ("purchase", "view", "click")]
+add("rgj_inner_missing_user_day", lambda s, d: api.rank_pipeline(_user_days(s, d), match="inner", strategy="rounds").stop_after(K), G.topk_sql(_USER_DAY_SQL, K, match="inner"))
+add("rgj_outer_missing_user_day", lambda s, d: api.rank_pipeline(_user_days(s, d), strategy="rounds").stop_after(K), G.topk_sql(_USER_DAY_SQL, K))
+
+
 def _batches(x: list[DataFrame]) -> DataFrame:
     frame = api.rank_pipeline(x, p=2)
     out = frame.next_batch(5)

@@ -203,6 +203,14 @@ def test_buffer_is_walked_to_the_end(spark, sf_dir):
     assert n > 64 and tuple(got.orderBy(F.desc("depth")).first()) == (n, n)
 
 
+def test_user_days_take_all_events_and_miss_keys(spark, sf_dir):
+    x = rank._user_days(spark, sf_dir)
+    days = [r[0] for r in x[1].select(F.col("key") % 100000).distinct().collect()]
+    keys = [{r["key"] for r in i.collect()} for i in x]
+    assert len(days) > 1 and keys[0] - keys[1] and keys[1] - keys[0]
+    assert sum(i.agg(F.sum("grade")).first()[0] for i in x) == spark.read.parquet(f"{sf_dir}/events.parquet").where("event_type in ('purchase', 'view', 'click')").agg(F.sum(F.round(F.abs("value") * 100).cast("bigint"))).first()[0]
+
+
 def test_stream_of_bands_reports_in_order(spark, sf_dir):
     path = streams._band_files(spark, sf_dir)
     s = spark.readStream.schema("query bigint, input bigint, key bigint, grade bigint").option("maxFilesPerTrigger", 1).parquet(path)
