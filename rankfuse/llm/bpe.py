@@ -16,6 +16,7 @@ follows a symbol).  The result equals the reference encoder's on the whole text.
 from __future__ import annotations
 
 import base64
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -27,7 +28,7 @@ from .frames import only
 
 DEFAULT_VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-_coders: dict[int, Coder] = {}
+_coders: dict[bytes, Coder] = {}  # of this worker, by digest of the vocabulary
 
 
 class Coder:
@@ -107,16 +108,17 @@ class Coder:
 
 
 def _coder(shared) -> Coder:
-    key = id(shared)
+    key, vocabulary = shared.value
     if key not in _coders:
         _coders.clear()
-        _coders[key] = Coder(shared.value)
+        _coders[key] = Coder(vocabulary)
     return _coders[key]
 
 
 def _vocabulary(df: DataFrame, path: str):
     with open(path, "rb") as f:  # a fixed file of about 1 MB, whatever the corpus
-        return df.sparkSession.sparkContext.broadcast(f.read())
+        vocabulary = f.read()
+    return df.sparkSession.sparkContext.broadcast((hashlib.sha256(vocabulary).digest(), vocabulary))
 
 
 def encode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", vocabulary: str = DEFAULT_VOCABULARY) -> DataFrame:

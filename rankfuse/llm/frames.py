@@ -62,3 +62,10 @@ def keys_side(df: DataFrame, rows: int, row_bytes: int = 16) -> DataFrame:
 def only(df: DataFrame, **columns: str) -> DataFrame:
     """Select columns under the operator's own names, so that no other column of the caller can clash."""
     return df.select(*(df[c].alias(name) for name, c in columns.items()))
+
+
+def block_pairs(large: DataFrame) -> DataFrame:
+    """Rows (key, block, ...) of keys too large for one task, each row once for every pair (low, high) of blocks of its key that it belongs to."""
+    last = large.groupBy("key").agg(F.max("block").alias("last"))
+    spread = large.join(last, "key").withColumn("other", F.explode(F.sequence(F.lit(0), "last"))).drop("last")
+    return spread.withColumn("low", F.least("block", "other")).withColumn("high", F.greatest("block", "other")).drop("other")

@@ -30,6 +30,8 @@ SWITCH = 12.0
 BUCKETS = 1 << 16
 IMPOSSIBLE = -60.0
 WORDS_AT_ONCE = 1 << 20
+#: Words of one text that are labelled in sequence; parts of longer texts advance side by side.
+PART = 1 << 12
 
 #: First code points of script ranges, the script there, and its language if no labelled text has that script.
 _RANGES = [
@@ -134,7 +136,9 @@ def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
     src = src.where(F.col("lang").isNotNull() & F.octet_length("text").between(1, max_bytes))
     keys = src.select("lang", F.xxhash64("id", F.length("text")).alias("seed"))
     cut = keys.withColumn("n", F.row_number().over(W.partitionBy("lang").orderBy("seed"))).where(F.col("n") <= per_language).groupBy("lang").agg(F.max("seed").alias("last"))
-    rows = src.join(F.broadcast(cut), "lang").where(F.xxhash64("id", F.length("text")) <= F.col("last")).select("text", "lang", F.xxhash64("id", "text").alias("o")).orderBy("lang", "o").toArrow()
+    rows = src.join(F.broadcast(cut), "lang").where(F.xxhash64("id", F.length("text")) <= F.col("last")).select("text", "lang", F.xxhash64("id", "text").alias("o"))
+    # rows that share id and length share the hash, so the bound holds only with a second count
+    rows = rows.withColumn("n", F.row_number().over(W.partitionBy("lang").orderBy("o"))).where(F.col("n") <= per_language).orderBy("lang", "o").toArrow()
     texts = rows.column("text").combine_chunks() if rows.num_rows else pa.array([], pa.string())
     return fit(texts, rows.column("lang").to_pylist())
 
@@ -151,39 +155,84 @@ def word_scores(model: Model, k: B.Block) -> tuple[np.ndarray, np.ndarray, np.nd
     return s, e, row, out
 
 
-def viterbi(scores: np.ndarray, counts: np.ndarray, penalty: float) -> np.ndarray:
-    """Best label of every word; rows are consecutive runs of ``counts`` words. Ties go to the lower label, and to staying."""
+def viterbi(scores: np.ndarray, counts: np.ndarray, penalty: float, part: int = PART) -> np.ndarray:
+    """Best label of every word; rows are consecutive runs of ``counts`` words. Ties go to the lower label, and to staying.
+
+    Rows of more than ``part`` words are cut into parts that advance side by side:
+    first from every label they may begin with, which tells what each costs; then,
+    with the best totals at all cuts known, once more to find the labels.
+    """
     n, width = scores.shape
     labels = np.zeros(n, np.int16)
     if n == 0 or width == 1:
         return labels
     start = np.cumsum(counts) - counts
-    order = np.argsort(-counts, kind="stable")
-    start, size = start[order], counts[order]
-    longest = int(size[0])
-    active = np.searchsorted(-size, -np.arange(longest), side="left")  # rows with more than t words
-    state = scores[start[: active[0]]].astype(np.float32)
-    came = np.full((n, width), -1, np.int8 if width < 128 else np.int16)
-    for t in range(1, longest):
+    pieces = np.maximum(1, -(-counts // part))
+    row = np.repeat(np.arange(len(counts)), pieces)
+    no = np.arange(len(row)) - np.repeat(np.cumsum(pieces) - pieces, pieces)
+    begin = start[row] + no * part
+    size = np.minimum(counts[row] - no * part, part)
+    inner = np.flatnonzero(no > 0)
+    entry = np.full((len(row), width), np.nan)  # totals before the first word of a part; nan for none
+    if len(inner):
+        final = np.flatnonzero(no < pieces[row] - 1)  # parts that another follows
+        cost = np.full((len(row), width, width), -np.inf)  # from the label before to the last label
+        for a in range(width):
+            first = np.full((len(final), width), -np.inf)
+            first[:, a] = 0
+            first[no[final] == 0] = np.nan
+            cost[final, a] = _advance(scores, begin[final], size[final], first, penalty)[0]
+        for i in inner.tolist():  # one step per part
+            before = cost[i - 1, 0] if no[i] == 1 else (entry[i - 1][:, None] + cost[i - 1]).max(0)
+            entry[i] = before - before.max()
+    total, came = _advance(scores, begin, size, entry, penalty, True)
+    # backwards: the label after a part tells its last one
+    order, longest = np.argsort(-size, kind="stable"), int(size.max(initial=0))
+    active = np.searchsorted(-size[order], -np.arange(longest), side="left")
+    path = np.tile(np.arange(width, dtype=np.int16), (len(row), 1))  # label of the word before the part, for every last label
+    for t in range(longest - 1, -1, -1) if len(inner) else ():
+        at = order[: active[t]]
+        prev = came[begin[at] + t][np.arange(len(at))[:, None], path[at]]
+        path[at] = np.where(prev >= 0, prev, path[at])
+    last = np.zeros(len(row), np.int16)
+    for i in range(len(row) - 1, -1, -1) if len(inner) else ():
+        last[i] = path[i + 1, last[i + 1]] if i + 1 < len(row) and row[i + 1] == row[i] else (total[i].argmax() if size[i] else 0)
+    if not len(inner):
+        last = total.argmax(1).astype(np.int16)
+    now = last
+    for t in range(longest - 1, -1, -1):
+        at = order[: active[t]]
+        labels[begin[at] + t] = now[at]
+        prev = came[begin[at] + t, now[at]]
+        now[at] = np.where(prev >= 0, prev, now[at])
+    return labels
+
+
+def _advance(scores: np.ndarray, begin: np.ndarray, size: np.ndarray, first: np.ndarray, penalty: float, trace: bool = False) -> tuple[np.ndarray, np.ndarray | None]:
+    """Totals by last label of runs of words, all side by side; ``first`` are totals before the run, nan where there are none.
+
+    With ``trace`` also the label before each word, for each of its labels (-1: the same one).
+    """
+    n, width = scores.shape
+    state = np.where(np.isnan(first), 0.0, first)
+    free = np.isnan(first[:, 0]) if len(first) else np.zeros(0, bool)
+    came = np.full((n, width), -1, np.int8 if width < 128 else np.int16) if trace else None
+    order, longest = np.argsort(-size, kind="stable"), int(size.max(initial=0))
+    begin, state, free = begin[order], state[order], free[order]
+    active = np.searchsorted(-size[order], -np.arange(longest), side="left")
+    for t in range(longest):
         a = active[t]
         v = state[:a]
         best = v.argmax(1)
-        switch = v[np.arange(a), best] - penalty
-        at = start[:a] + t
-        move = switch[:, None] > v
-        came[at] = np.where(move, best[:, None], -1)
-        state[:a] = np.where(move, switch[:, None], v) + scores[at]
-    now = np.zeros(len(size), np.int16)
-    some = size > 0
-    now[: active[0]] = state[: active[0]].argmax(1)
-    for t in range(longest - 1, -1, -1):
-        a = active[t]
-        at = start[:a] + t
-        labels[at] = now[:a]
-        prev = came[at, now[:a]]
-        now[:a] = np.where(prev >= 0, prev, now[:a])
-    assert some.sum() == active[0]
-    return labels
+        move = (v[np.arange(a), best] - penalty)[:, None] > v
+        if t == 0:
+            move &= ~free[:a, None]
+        if trace:
+            came[begin[:a] + t] = np.where(move, best[:, None], -1)
+        state[:a] = np.where(move, (v[np.arange(a), best] - penalty)[:, None], v) + scores[begin[:a] + t]
+    out = np.empty_like(state)
+    out[order] = state
+    return out, came
 
 
 def spans(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", penalty: float = SWITCH) -> DataFrame:

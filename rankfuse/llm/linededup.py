@@ -6,6 +6,9 @@ an index under its segments (with segment number and line length) and probes it
 with the substrings that a line of each possible length could have as segments.
 Equal keys are brought together by a sort; each candidate pair is verified by
 banded bit-parallel edit distance.  Lengths and edits count bytes of UTF-8.
+Lines of one template share a key in great numbers: the pairs of a key with more than
+``HOT_PAIRS`` are formed in pairs of blocks, spread over the cluster, and kept
+only if the parities of their bytes differ in few enough places.
 """
 
 from __future__ import annotations
@@ -18,12 +21,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bytescan as B
-from .frames import BROADCAST_BYTES, keys_side, only, written
+from .frames import BROADCAST_BYTES, block_pairs, discard, keys_side, only, written
 
 LIMIT = 2
-#: Shorter lines take no part in the edit join; ``short`` has them compared for equality.
+#: Shorter lines take no part in the edit join; they are compared for equality.
 MIN_BYTES = 16
 PAIRS_AT_ONCE = 1 << 18
+#: Pairs under one key that a task forms by itself, and rows of a block beyond that.
+HOT_PAIRS = 1 << 22
+BLOCK_ROWS = 2048
 
 
 def plan(limit: int) -> list[tuple[int, int, int]]:
@@ -85,6 +91,21 @@ def _first_seen(names: np.ndarray, seen: list[np.ndarray]) -> np.ndarray:
     return first
 
 
+def parities(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Per line and class of bytes whether their number is odd, as bits; an edit turns at most two of them."""
+    bit = B.U64(1) << (B.mix64(np.arange(256, dtype=np.uint64)) >> B.U64(58))
+    packed, offsets = B.gather(data, starts, ends)
+    return np.bitwise_xor.reduceat(bit[packed], offsets[:-1]) if len(starts) else np.zeros(0, np.uint64)
+
+
+def _hot(keys: np.ndarray, ids: np.ndarray, most: int) -> np.ndarray:
+    """Rows (of sorted keys) under keys with more than ``most`` pairs."""
+    run = np.cumsum(np.append(True, keys[1:] != keys[:-1])) - 1 if len(keys) else np.zeros(0, np.int64)
+    probes = np.bincount(run, ids & B.U64(1))
+    stored = np.bincount(run) - probes
+    return (probes * stored > most)[run]
+
+
 def _pairs(keys: np.ndarray, ids: np.ndarray) -> Iterator[np.ndarray]:
     """Distinct (lower, higher) ids of index entries and probes under one key; keys are sorted."""
     edge = np.flatnonzero(np.append(True, keys[1:] != keys[:-1]))
@@ -193,12 +214,12 @@ def _small(u: list[int], v: list[int]) -> int:
     return row[-1]
 
 
-def duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", limit: int = LIMIT, min_bytes: int = MIN_BYTES, short: bool = False) -> DataFrame:
+def duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", limit: int = LIMIT, min_bytes: int = MIN_BYTES) -> DataFrame:
     """Lines that repeat an earlier line.
 
     Lines are ordered by (doc_id, line_no), line_no from 0.  A line of at least
-    ``min_bytes`` goes if an earlier one is within ``limit`` edits of it; with
-    ``short``, a shorter one that is not empty goes if an earlier one equals it.
+    ``min_bytes`` goes if an earlier one is within ``limit`` edits of it; a shorter one
+    that is not empty goes if an earlier one equals it.
     Returns (doc_id, line_no, kept_doc_id, kept_line_no, distance) with the earliest
     such line.  Rows with a null id or text take no part.  Rows that repeat a doc_id
     share the places of its lines: equal lines at one place are one line.  Empty
@@ -211,7 +232,7 @@ def duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
     def list_lines(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         for k in B.blocks(batch.column(1)):
-            s, e, row, no = _lines(k, 1 if short else min_bytes)
+            s, e, row, no = _lines(k, 1)
             h1, h2 = (B.RangeHash(k.data, lane)(s, e) & ~B.U64(1 - lane) for lane in (0, 1))
             yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(row + k.first)), pa.array(no.astype(np.int32)), pa.array(h1.view(np.int64)), pa.array(h2.view(np.int64))], names=["doc_id", "line_no", "h1", "h2"])
 
@@ -233,14 +254,27 @@ def duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
                 held_k = np.concatenate([held_k, np.asarray(batch.column(0))])
                 held_i = np.concatenate([held_i, np.asarray(batch.column(1)).view(np.uint64)])
             cut = len(held_k) if last else int(np.searchsorted(held_k, held_k[-1], side="left")) if len(held_k) else 0
-            for p in _pairs(held_k[:cut], held_i[:cut]):
-                yield pa.RecordBatch.from_arrays([pa.array(p[:, 0].view(np.int64)), pa.array(p[:, 1].view(np.int64))], names=["a", "b"])
+            k, i = held_k[:cut], held_i[:cut]
+            hot = _hot(k, i, HOT_PAIRS)
+            for p in _pairs(k[~hot], i[~hot]):
+                none = pa.nulls(len(p), pa.int32())
+                yield pa.RecordBatch.from_arrays([pa.array(p[:, 0].view(np.int64)), pa.array(p[:, 1].view(np.int64)), none], names=["a", "b", "block"])
+            if hot.any():
+                k, i = k[hot], i[hot]
+                lead = np.flatnonzero(np.append(True, k[1:] != k[:-1]))
+                place = np.arange(len(k)) - np.repeat(lead, np.diff(np.append(lead, len(k))))
+                yield pa.RecordBatch.from_arrays([pa.array(k), pa.array(i.view(np.int64)), pa.array((place // BLOCK_ROWS).astype(np.int32))], names=["a", "b", "block"])
             held_k, held_i = held_k[cut:], held_i[cut:]
 
     lines = written(src.mapInArrow(B.arrow_map(list_lines), f"doc_id {id_type}, line_no int, h1 bigint, h2 bigint"), "lines")
     distinct = written(lines.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "line_no")).alias("first"), F.count(F.lit(1)).alias("n")), "distinct-lines")
     keys = src.select("text").mapInArrow(list_keys, "key bigint, id bigint")
-    pairs = written(keys.repartition("key").sortWithinPartitions("key").mapInArrow(match, "a bigint, b bigint").distinct(), "line-pairs")
+    matched = written(keys.repartition("key").sortWithinPartitions("key").mapInArrow(match, "a bigint, b bigint, block int"), "line-matches")
+    pairs = matched.where("block IS NULL").select("a", "b")
+    large = matched.where("block IS NOT NULL").select(F.col("a").alias("key"), F.col("b").alias("id"), "block")
+    if not large.isEmpty():
+        pairs = pairs.unionByName(_pairs_of_blocks(src, large, limit, min_bytes))
+    pairs = written(pairs.distinct(), "line-pairs")
 
     # texts of the lines in candidate pairs
     wanted = pairs.select(F.explode(F.array("a", "b")).alias("h1")).distinct()
@@ -274,6 +308,7 @@ def duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     side = lambda x: texts.select(F.col("h1").alias(x), F.col("h2").alias(x + "2"), F.col("line").alias("line_" + x))
     close = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "a2", "b", "b2", "line_a", "line_b").mapInArrow(B.arrow_map(verify), "a bigint, a2 bigint, b bigint, b2 bigint, distance int")
     close = written(close, "close-lines")
+    discard(matched, pairs, texts)
     place = lambda x: distinct.select(F.col("h1").alias(x), F.col("h2").alias(x + "2"), F.col("first").alias("at_" + x))
     placed = close.join(place("a"), ["a", "a2"]).join(place("b"), ["b", "b2"])
     later = F.col("at_a") > F.col("at_b")
@@ -291,6 +326,37 @@ def duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return out.select("doc_id", "line_no", F.col("kept.at.doc_id").alias("kept_doc_id"), F.col("kept.at.line_no").alias("kept_line_no"), F.col("kept.distance").alias("distance")).distinct()
 
 
+def _pairs_of_blocks(src: DataFrame, large: DataFrame, limit: int, min_bytes: int) -> DataFrame:
+    """(a, b) of index entries and probes (key, id, block) under hot keys whose parities allow ``limit`` edits."""
+
+    def list_parities(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+        for k in B.blocks(batch.column(0)):
+            s, e, _, _ = _lines(k, min_bytes)
+            h1, first = np.unique(B.RangeHash(k.data)(s, e) & ~B.U64(1), return_index=True)
+            yield pa.RecordBatch.from_arrays([pa.array(h1.view(np.int64)), pa.array(parities(k.data, s[first], e[first]).view(np.int64))], names=["h1", "odd"])
+
+    def one(group: pa.Table) -> pa.Table:
+        ids, odd = np.asarray(group["id"]).view(np.uint64), np.asarray(group["odd"]).view(np.uint64)
+        high = np.asarray(group["block"]) == group["high"][0].as_py()
+        crossed = group["low"][0].as_py() != group["high"][0].as_py()
+        probe = (ids & B.U64(1)).astype(bool)
+        ids = ids & ~B.U64(1)
+        out = []
+        other = np.flatnonzero(probe)
+        for i in np.flatnonzero(~probe).tolist():
+            j = other[np.bitwise_count(odd[other] ^ odd[i]) <= 2 * limit]
+            j = j[(ids[j] != ids[i]) & ((high[j] != high[i]) | (not crossed))]
+            if len(j):
+                out.append(np.stack([np.minimum(ids[i], ids[j]), np.maximum(ids[i], ids[j])], 1))
+        p = np.unique(np.concatenate(out), axis=0) if out else np.zeros((0, 2), np.uint64)
+        return pa.table({"a": pa.array(p[:, 0].view(np.int64)), "b": pa.array(p[:, 1].view(np.int64))})
+
+    large = large.withColumn("h1", F.col("id").bitwiseAND(F.lit(-2)))
+    names = large.select("h1").distinct()
+    odd = src.select("text").mapInArrow(B.arrow_map(list_parities), "h1 bigint, odd bigint").join(names, "h1", "left_semi").dropDuplicates(["h1"])
+    return block_pairs(large.join(odd, "h1").select("key", "id", "block", "odd")).groupBy("key", "low", "high").applyInArrow(one, "a bigint, b bigint")
+
+
 def _with_last(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[bool, pa.RecordBatch | None]]:
     for batch in batches:
         if batch.num_rows:
@@ -298,11 +364,11 @@ def _with_last(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[bool, pa.Rec
     yield True, None
 
 
-def remove(docs: DataFrame, dropped: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_bytes: int = MIN_BYTES) -> DataFrame:
+def remove(docs: DataFrame, dropped: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Documents without the dropped lines, with all their columns.
 
-    Documents that lose lines and keep none of ``min_bytes`` go, as what is left of
-    a copy are scraps; all others stay, also those of null or empty text and those
+    Documents that lose lines and keep no line but empty ones go; all others stay,
+    with every line that was not dropped, also those of null or empty text and those
     with a null id.  A column ``n_chars`` follows the text.
     """
     per = written(dropped.groupBy("doc_id").agg(F.collect_set("line_no").alias("gone")), "gone-lines").select(F.col("doc_id").alias("__id"), F.col("gone").alias("__gone"))
@@ -314,7 +380,7 @@ def remove(docs: DataFrame, dropped: DataFrame, id_col: str = "doc_id", text_col
     rest = F.array_join(kept, "\n")
     left = F.when(gone.isNull(), docs[text_col]).otherwise(rest)
     columns = [left.alias(c) if c == text_col else docs[c] for c in docs.columns]
-    out = joined.where(gone.isNull() | F.exists(kept, lambda x: F.octet_length(x) >= min_bytes)).select(*columns)
+    out = joined.where(gone.isNull() | F.exists(kept, lambda x: x != "")).select(*columns)
     if "n_chars" in docs.columns and text_col != "n_chars":
         out = out.withColumn("n_chars", F.when(F.col(text_col).isNotNull(), F.length(text_col)).cast(dict(docs.dtypes)["n_chars"]))
     return out

@@ -165,34 +165,93 @@ def _aligned(k: B.Block) -> tuple[np.ndarray, np.ndarray]:
     return start[order], row[order]
 
 
-def _sections(payloads: np.ndarray, which: int) -> tuple[list[list[tuple[int, int]]], np.ndarray]:
-    """Entries of the distinct table packets (payload with pointer field), and which of them each packet is."""
-    distinct, of = np.unique(payloads, axis=0, return_inverse=True)
-    return [_entries(p.tobytes(), which) for p in distinct], of.ravel()
+def _cut(held: bytes, out: list[bytes]) -> bytes | None:
+    """Move the whole sections at the front of ``held`` to ``out``; what is left of an unfinished one, None after stuffing."""
+    while held and held[0] != 0xFF:
+        if len(held) < 3:
+            return held
+        size = 3 + ((held[1] & 15) << 8 | held[2])
+        if len(held) < size:
+            return held
+        out.append(held[:size])
+        held = held[size:]
+    return None
+
+
+def sections(packets: list[tuple[bool, bool, bytes]]) -> list[bytes]:
+    """Whole sections from the packets (starts a section, follows a loss, payload) of one table's identifier.
+
+    A section may span packets, begin anywhere in one and share it with others; one
+    that lost a packet is left out.
+    """
+    out: list[bytes] = []
+    held: bytes | None = None
+    for start, lost, payload in packets:
+        if lost:
+            held = None
+        if start:
+            skip = payload[0]
+            if held is not None:
+                _cut(held + payload[1 : 1 + skip], out)
+            held = _cut(payload[1 + skip :], out)
+        elif held is not None:
+            held = _cut(held + payload, out)
+    return out
 
 
-def _entries(p: bytes, which: int) -> list[tuple[int, int]]:
-    """(program, map pid) of an association table or (stream pid, type) of a map; [] if it is another table or damaged."""
-    at = 1 + p[0]
-    if at + 8 > len(p) or p[at] != which:
-        return []
-    size = (p[at + 1] & 15) << 8 | p[at + 2]
-    end = at + 3 + size
-    if end > len(p) or crc32(p[at:end]) != 0:
+def entries(p: bytes, which: int) -> list[tuple[int, int]]:
+    """(program, map pid) of an association section or (stream pid, type) of a map; [] if it is another table, damaged or not yet in force."""
+    if len(p) < 12 or p[0] != which or not p[5] & 1 or crc32(p) != 0:
         return []
     out = []
+    end = len(p) - 4
     if which == 0:
-        for i in range(at + 8, end - 4, 4):
+        for i in range(8, end - 3, 4):
             if p[i] << 8 | p[i + 1]:
                 out.append((p[i] << 8 | p[i + 1], (p[i + 2] & 31) << 8 | p[i + 3]))
     else:
-        i = at + 12 + ((p[at + 10] & 15) << 8 | p[at + 11])
-        while i + 5 <= end - 4:
+        i = 12 + ((p[10] & 15) << 8 | p[11])
+        while i + 5 <= end:
             out.append(((p[i + 1] & 31) << 8 | p[i + 2], p[i]))
             i += 5 + ((p[i + 3] & 15) << 8 | p[i + 4])
     return out
 
 
+def _tables(d: np.ndarray, at: np.ndarray, key: np.ndarray, body: np.ndarray, start: np.ndarray, counter: np.ndarray, which: int) -> Iterator[tuple[int, list[tuple[int, int]]]]:
+    """(row and pid, entries) of the tables in packets ``at``; equal packets are read once."""
+    known: dict[bytes, list[tuple[int, int]]] = {}
+    alone: dict[bytes, list[bytes] | None] = {}  # sections of a packet that holds only whole ones
+
+    def read(section: bytes) -> list[tuple[int, int]]:
+        if section not in known:
+            known[section] = entries(section, which)
+        return known[section]
+
+    at = at[np.argsort(key[at], kind="stable")]
+    if not len(at):
+        return
+    edge = np.flatnonzero(np.append(True, key[at][1:] != key[at][:-1]))
+    for a, b in zip(edge.tolist(), np.append(edge[1:], len(at)).tolist(), strict=True):
+        packets: list[tuple[bool, bool, bytes]] = []
+        last = None
+        whole = True
+        for i in at[a:b].tolist():
+            payload = d[body[i] : start[i] + PACKET].tobytes()
+            begins, c = bool(d[start[i] + 1] & 0x40), int(counter[i])
+            if last is not None and c == last[0] and payload == last[1]:
+                continue  # sent twice
+            packets.append((begins, last is not None and c != last[0] + 1 & 15, payload))
+            last = (c, payload)
+            if whole and payload not in alone:
+                own: list[bytes] = []
+                rest = _cut(payload[1 + payload[0] :], own) if payload[0] == 0 else b""
+                alone[payload] = own if begins and rest is None and own else None
+            whole = whole and begins and alone[payload] is not None
+        found = dict.fromkeys(s for p in packets for s in alone[p[2]]) if whole else dict.fromkeys(sections(packets))
+        for section in found:
+            yield int(key[at[a]]), read(section)
+
+
 def demux_block(k: B.Block) -> dict[str, np.ndarray]:
     """Access units of a block: row, pid, stream_type, unit, pts, random_access, lost_before, and payload (data, offsets)."""
     start, row = _aligned(k)
@@ -212,19 +271,14 @@ def demux_block(k: B.Block) -> dict[str, np.ndarray]:
     # tables: which pids carry elementary streams
     types: dict[int, int] = {}
     maps: set[int] = set()
-    for step, which in ((0, 0), (1, 2)):
-        sel = has & pusi & (skip == 0) & ((pid == 0) if step == 0 else np.isin(key, np.array(sorted(maps), np.int64)))
-        at = np.flatnonzero(sel)
-        if not len(at):
-            continue
-        found, of = _sections(d[body[at][:, None] + np.arange(184)], which)
-        pair = np.unique(np.stack([row[at], of], 1), axis=0)
-        for r, o in pair.tolist():
-            for a, b in found[o]:
+    for which in (0, 2):
+        sel = has & ((pid == 0) if which == 0 else np.isin(key, np.array(sorted(maps), np.int64)))
+        for k_of, found in _tables(d, np.flatnonzero(sel), key, body, start, counter, which):
+            for a, b in found:
                 if which == 0:
-                    maps.add(r * 8192 + b)
+                    maps.add(k_of // 8192 * 8192 + b)
                 else:
-                    types[r * 8192 + a] = b
+                    types[k_of // 8192 * 8192 + a] = b
     streams = np.array(sorted(types), np.int64)
     es = np.flatnonzero(has & np.isin(key, streams))
     es = es[np.argsort(key[es], kind="stable")]
@@ -252,7 +306,7 @@ def demux_block(k: B.Block) -> dict[str, np.ndarray]:
     size = np.bincount(unit, fill, minlength=n).astype(np.int64)
     begin = np.cumsum(size) - size
     pad = np.concatenate([data, np.zeros(32, np.uint8)])
-    h = pad[begin[:, None] + np.arange(14)].astype(np.int64) if n else np.zeros((0, 14), np.int64)
+    h = pad[begin[:, None] + np.arange(19)].astype(np.int64) if n else np.zeros((0, 19), np.int64)
     declared = h[:, 4] << 8 | h[:, 5]
     pes = lead[head_at] & (h[:, 0] == 0) & (h[:, 1] == 0) & (h[:, 2] == 1) & (size >= 9 + h[:, 8])
     whole = np.where(declared > 0, size >= declared + 6, ~broken)
@@ -266,6 +320,8 @@ def demux_block(k: B.Block) -> dict[str, np.ndarray]:
         whole = np.where(broken, (declared > 0) & (cut >= declared + 6), whole)
     stamped = (h[:, 7] & 0x80) > 0
     pts = (h[:, 9] >> 1 & 7) << 30 | h[:, 10] << 22 | (h[:, 11] >> 1) << 15 | h[:, 12] << 7 | h[:, 13] >> 1
+    both = stamped & ((h[:, 7] & 0x40) > 0)
+    dts = (h[:, 14] >> 1 & 7) << 30 | h[:, 15] << 22 | (h[:, 16] >> 1) << 15 | h[:, 17] << 7 | h[:, 18] >> 1
     ok = np.flatnonzero(pes & whole)
     # packets lost since the unit before that is in the result
     total = np.cumsum(lost)
@@ -282,15 +338,16 @@ def demux_block(k: B.Block) -> dict[str, np.ndarray]:
     b = np.where(declared[ok] > 0, begin[ok] + 6 + declared[ok], begin[ok] + size[ok])
     packed, out = B.gather(data, a, b)
     no = np.arange(len(ok)) - np.searchsorted(k_of, k_of, side="left")
-    return {"row": k_of // 8192, "pid": k_of % 8192, "stream_type": np.array([types[x] for x in k_of.tolist()], np.int64), "unit": no, "pts": pts[ok], "stamped": stamped[ok], "random_access": (flags[es[head_at[ok]]] & 0x40) > 0 if len(ok) else np.zeros(0, bool), "lost_before": upto - base, "data": packed, "offsets": out}
+    return {"row": k_of // 8192, "pid": k_of % 8192, "stream_type": np.array([types[x] for x in k_of.tolist()], np.int64), "unit": no, "pts": pts[ok], "stamped": stamped[ok], "dts": dts[ok], "both": both[ok], "random_access": (flags[es[head_at[ok]]] & 0x40) > 0 if len(ok) else np.zeros(0, bool), "lost_before": upto - base, "data": packed, "offsets": out}
 
 
 def demultiplex(media: DataFrame, id_col: str = "doc_id", stream_col: str = "stream") -> DataFrame:
     """Access units of transport streams.
 
-    Returns (doc_id, pid, stream_type, unit, pts, random_access, lost_before,
+    Returns (doc_id, pid, stream_type, unit, pts, dts, random_access, lost_before,
     payload): units of each elementary stream named by the program tables, in
-    stream order.  ``pts`` counts 1/90000 s (null if the packet has none);
+    stream order.  Sections of the tables may span packets, share them and follow
+    adaptation fields.  ``pts`` and ``dts`` count 1/90000 s (null if the packet has none);
     ``lost_before`` is the number of packets that continuity counters show
     missing since the unit before (modulo 16).  Repeated packets are dropped, a unit
     that lost packets is left out, bytes out of step are skipped.  Null and empty
@@ -309,12 +366,13 @@ def demultiplex(media: DataFrame, id_col: str = "doc_id", stream_col: str = "str
                         pa.array(u["stream_type"].astype(np.int32)),
                         pa.array(u["unit"]),
                         pa.array(u["pts"], mask=~u["stamped"]),
+                        pa.array(u["dts"], mask=~u["both"]),
                         pa.array(u["random_access"]),
                         pa.array(u["lost_before"]),
                         B.binary_array(u["data"], u["offsets"]),
                     ],
-                    names=["doc_id", "pid", "stream_type", "unit", "pts", "random_access", "lost_before", "payload"],
+                    names=["doc_id", "pid", "stream_type", "unit", "pts", "dts", "random_access", "lost_before", "payload"],
                 )
 
     src = only(media, doc_id=id_col, stream=stream_col)
-    return src.mapInArrow(B.arrow_map(run), f"doc_id {src.dtypes[0][1]}, pid int, stream_type int, unit bigint, pts bigint, random_access boolean, lost_before bigint, payload binary")
+    return src.mapInArrow(B.arrow_map(run), f"doc_id {src.dtypes[0][1]}, pid int, stream_type int, unit bigint, pts bigint, dts bigint, random_access boolean, lost_before bigint, payload binary")

@@ -92,7 +92,8 @@ def labelled_samples(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     if keys is not None:
         rows = src.where(F.xxhash64("id", F.length("text")) <= keys).orderBy(F.xxhash64("id", "text")).limit(max_docs).toArrow()
         words = [w for t in rows.column("text").to_pylist() for w in t.replace(".", " ").replace(",", " ").split()]
-    good = ordinary_identifiers(words) + words[:20000]
+        words = [w for w in words if w.isalpha()]  # texts may hold secrets; words don't mix in digits
+    good = ordinary_identifiers(words) + words
     bad = random_strings()
     return good + [t for t, _ in bad], [ORDINARY] * len(good) + [k for _, k in bad]
 

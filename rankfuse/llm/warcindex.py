@@ -9,12 +9,13 @@ many captures spreads over as many ranges as it needs.
 
 from __future__ import annotations
 
-from bisect import bisect_right
+from bisect import bisect_left, bisect_right
 from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
 
 from .frames import keys_side, written
 
@@ -83,33 +84,46 @@ def merge(captures: DataFrame, url_col: str = "url", time_col: str = "ts", id_co
     captures by (url_key, ts, page_id, digest) from 1, ``capture_no`` those of one
     URL key.  ``ts`` is a 14-digit string.  Captures with a null URL or timestamp
     have no place in the order and are left out; null ids and digests sort first.
-    Ties and repeated rows stay, each with its own number.  An empty table gives an
+    Ids are of any orderable type.  Ties and repeated rows stay, each with its own number.  An empty table gives an
     empty index; other columns are ignored.
     """
     spark = captures.sparkSession
-    src = captures.select(url_key(captures[url_col]).alias("url_key"), captures[time_col].cast("string").alias("ts"), captures[id_col].cast("bigint").alias("page_id"), captures[digest_col].cast("string").alias("digest"))
+    src = captures.select(url_key(captures[url_col]).alias("url_key"), captures[time_col].cast("string").alias("ts"), captures[id_col].alias("page_id"), captures[digest_col].cast("string").alias("digest"))
     src = written(src.where(F.col("url_key").isNotNull() & F.col("ts").isNotNull()), "captures")
+    id_type, id_kind = src.schema["page_id"].dataType.simpleString(), to_arrow_type(src.schema["page_id"].dataType)
     total = src.count()
     ranges = -(-total // rows_per_range)
     splitters: list[tuple] = []
     if ranges > 1:
         wanted = SAMPLES_PER_RANGE * ranges
-        picked = src.sample(min(1.0, 1.2 * wanted / total), seed=17).select("url_key", "ts", "page_id", "digest").toArrow().to_pydict()
-        sample = sorted(zip(picked["url_key"], picked["ts"], map(_low, picked["page_id"]), map(_text, picked["digest"]), strict=True))
-        splitters = sorted({sample[i * len(sample) // ranges] for i in range(1, ranges)}) if sample else []
-    shared = spark.sparkContext.broadcast(splitters)  # one key per range
+        order = ["url_key", "ts", F.col("page_id").asc_nulls_first(), F.col("digest").asc_nulls_first()]
+        # the sample is sorted and thinned to one key per range on the executors
+        picked = src.sample(min(1.0, 1.2 * wanted / total), seed=17).select("url_key", "ts", "page_id", "digest")
+        picked = picked.repartitionByRange(max(1, wanted // 200_000 + 1), *order).sortWithinPartitions(*order)
+
+        def thin(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            n = 0
+            for batch in batches:
+                first = -n % SAMPLES_PER_RANGE
+                n += batch.num_rows
+                yield batch.take(pa.array(range(first, batch.num_rows, SAMPLES_PER_RANGE), pa.int64()))
+
+        few = picked.mapInArrow(thin, picked.schema).toArrow().to_pydict()  # one key per range
+        splitters = sorted(set(zip(few["url_key"], few["ts"], map(_low, few["page_id"]), map(_text, few["digest"]), strict=True)))
+    shared = spark.sparkContext.broadcast(splitters)
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
         run, n = TaskContext.get().partitionId(), 0
         for batch in batches:
+            if not batch.num_rows:
+                continue
             keys = list(zip(*(f(c) for f, c in zip((list, list, lambda x: map(_low, x), lambda x: map(_text, x)), (batch.column(i).to_pylist() for i in range(4)), strict=True)), strict=True))
-            edges = [0]
-            for s in shared.value:
-                edges.append(bisect_right(keys, s, edges[-1]))
-            edges.append(len(keys))
-            for r, (a, b) in enumerate(zip(edges[:-1], edges[1:], strict=True)):
+            low = bisect_left(shared.value, keys[0])  # only the splitters within this batch
+            high = bisect_left(shared.value, keys[-1])
+            edges = [0, *(bisect_right(keys, s) for s in shared.value[low:high]), len(keys)]
+            for r, (a, b) in enumerate(zip(edges[:-1], edges[1:], strict=True), low):
                 if b > a:
                     piece = batch.slice(a, b - a)
                     sink = pa.BufferOutputStream()
@@ -135,10 +149,10 @@ def merge(captures: DataFrame, url_col: str = "url", time_col: str = "ts", id_co
         for k in key:
             number.append(number[-1] + 1 if k == last else 1)
             last = k
-        return pa.table({"range_id": pa.array([r] * len(rows), pa.int32()), "pos": pa.array(range(1, len(rows) + 1), pa.int64()), "in_range": pa.array(number, pa.int64()), "url_key": pa.array(key), "ts": pa.array(ts), "page_id": pa.array([p[1] for p in page], pa.int64()), "digest": pa.array([d[1] for d in digest], pa.string())})
+        return pa.table({"range_id": pa.array([r] * len(rows), pa.int32()), "pos": pa.array(range(1, len(rows) + 1), pa.int64()), "in_range": pa.array(number, pa.int64()), "url_key": pa.array(key), "ts": pa.array(ts), "page_id": pa.array([p[1] for p in page], id_kind), "digest": pa.array([d[1] for d in digest], pa.string())})
 
     runs = src.sortWithinPartitions("url_key", "ts", "page_id", "digest")
-    merged = runs.mapInArrow(cut, "range_id int, run int, block int, packed binary").groupBy("range_id").applyInArrow(together, "range_id int, pos bigint, in_range bigint, url_key string, ts string, page_id bigint, digest string")
+    merged = runs.mapInArrow(cut, "range_id int, run int, block int, packed binary").groupBy("range_id").applyInArrow(together, f"range_id int, pos bigint, in_range bigint, url_key string, ts string, page_id {id_type}, digest string")
     merged = written(merged, "merged")
     # one row per range: where its numbers start, and how many captures of its first URL lie in earlier ranges
     edge = merged.groupBy("range_id").agg(F.max("pos").alias("n"), F.min("url_key").alias("first"), F.max("url_key").alias("last"), F.max_by("in_range", "pos").alias("tail")).orderBy("range_id").collect()

@@ -5,6 +5,7 @@ import re
 
 import corpus_pipeline
 import numpy as np
+import pyarrow as pa
 import pytest
 from comparing import rows_equal
 
@@ -58,11 +59,13 @@ def test_segments_miss_no_pair(limit):
 
 
 def plain_duplicates(docs, limit=2, min_bytes=16):
-    places = sorted({(d, i, line) for d, t in docs if d is not None and t is not None for i, line in enumerate(t.split("\n")) if len(line.encode()) >= min_bytes})
+    """Near repeats of lines of ``min_bytes`` and more, exact ones of shorter lines."""
+    places = sorted({(d, i, line) for d, t in docs if d is not None and t is not None for i, line in enumerate(t.split("\n")) if line})
     out = set()
     for n, (d, i, line) in enumerate(places):
         for e, j, other in places[:n]:
-            if (e, j) != (d, i) and abs(len(line) - len(other)) <= limit and (x := edits(line.encode(), other.encode())) <= limit:
+            most = limit if min(len(line.encode()), len(other.encode())) >= min_bytes else 0
+            if (e, j) != (d, i) and abs(len(line) - len(other)) <= most and (x := edits(line.encode(), other.encode())) <= most:
                 out.add((d, i, e, j, x))
                 break
     return out
@@ -80,20 +83,16 @@ def test_lines_against_brute_force(spark):
     for d, t in docs:
         keep = [line for i, line in enumerate(t.split("\n")) if (d, i) not in gone]
         lost = len(keep) <= t.count("\n")
-        assert left.get(d) == ("\n".join(keep) if not lost or any(len(x.encode()) >= 16 for x in keep) else None)
+        assert left.get(d) == ("\n".join(keep) if not lost or any(keep) else None)
 
 
 def test_lines_equal_sql(spark, sf_dir, duck):
     rows_equal(queries.repeated_lines(spark, sf_dir), duck, queries.ORACLE_SQL["op2_repeated_lines"])
 
 
-def test_short_lines_equal_sql(spark, sf_dir, duck):
-    rows_equal(queries.repeated_lines_all(spark, sf_dir), duck, queries.ORACLE_SQL["repeated_lines_all"])
-
-
 def test_short_repeats_go(spark):
     docs = spark.createDataFrame([(1, "Home\n日本語\n\na line that is long enough"), (2, "日本語\nHome\n\nHame, another long line"), (3, "a line that is long enouch\nHome")], "doc_id bigint, text string")
-    got = linededup.duplicates(docs, short=True)
+    got = linededup.duplicates(docs)
     assert sorted(map(tuple, got.collect())) == [(2, 0, 1, 1, 0), (2, 1, 1, 0, 0), (3, 0, 1, 3, 1), (3, 1, 1, 0, 0)]
     stage = corpus_pipeline.repeated_lines_go(spark, docs, "")
     assert {r["doc_id"]: r["text"] for r in stage.collect()}[2] == "\nHame, another long line"
@@ -106,6 +105,16 @@ def test_documents_keep_their_short_lines(spark):
     assert left == {1: licence, 2: "red\nblue"}
 
 
+def test_lines_of_one_template(spark, monkeypatch):
+    rng = random.Random(9)
+    docs = [(d, f"The answer to question {rng.randint(0, 99):05d}{rng.choice('abc') * rng.randint(0, 2)} is here.") for d in range(70)]
+    df = spark.createDataFrame(docs, "doc_id bigint, text string")
+    want = plain_duplicates(docs)
+    monkeypatch.setattr(linededup, "HOT_PAIRS", 50)
+    monkeypatch.setattr(linededup, "BLOCK_ROWS", 11)
+    assert {tuple(r) for r in linededup.duplicates(df).select("doc_id", "line_no", "kept_doc_id", "kept_line_no", "distance").collect()} == want
+
+
 def test_line_candidates_beyond_the_broadcast(spark, sf_dir, monkeypatch):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     want = set(map(tuple, linededup.duplicates(docs).collect()))
@@ -122,8 +131,8 @@ def test_line_edges(spark, awkward, nothing):
     assert linededup.remove(nothing, linededup.duplicates(nothing)).columns == nothing.columns
     two = spark.createDataFrame([(1, "the very same long line\nshort"), (2, "the very same long line"), (None, "the very same long line"), (3, "short\nshort"), (4, "the very same long lime")], "doc_id bigint, text string")
     got = linededup.duplicates(two)
-    assert sorted((r["doc_id"], r["kept_doc_id"], r["distance"]) for r in got.collect()) == [(2, 1, 0), (4, 1, 1)]
-    assert sorted(str(r["doc_id"]) for r in linededup.remove(two, got).collect()) == ["1", "3", "None"]
+    assert sorted((r["doc_id"], r["kept_doc_id"], r["distance"]) for r in got.collect()) == [(2, 1, 0), (3, 1, 0), (3, 1, 0), (4, 1, 1)]
+    assert sorted(str(r["doc_id"]) for r in linededup.remove(two, got).collect()) == ["1", "None"]
     with pytest.raises(ValueError):
         linededup.duplicates(two, limit=9)
 
@@ -188,6 +197,37 @@ def test_groups_against_brute_force(spark):
     assert kept == {d for d, _ in docs if group.get(d, d) == d}
 
 
+def test_large_subtrees_leave_their_task(spark, monkeypatch):
+    docs = copies(3, 3, 30)
+    df = spark.createDataFrame(docs, "doc_id bigint, text string").repartition(3)
+    want = {tuple(r["doc_ids"]) for r in jaccard.groups(df).collect()}
+    monkeypatch.setattr(jaccard, "HOT", 3)
+    monkeypatch.setattr(jaccard, "BLOCK_DOCS", 2)
+    monkeypatch.setattr(jaccard, "FAN", 2)
+    assert {tuple(r["doc_ids"]) for r in jaccard.groups(df).collect()} == want
+    full = _components(len(docs), plain_pairs(docs, jaccard.THRESHOLD))
+    assert all(full[i] == full[ids[0]] for ids in want for i in ids)
+
+
+def test_labels_sort_like_a_trie():
+    rng = np.random.default_rng(2)
+    value = np.sort(rng.integers(0, 2**63, 300, dtype=np.uint64))
+    sig = jaccard.signatures(value, np.arange(0, 300, 10))
+    sig[:, 1] = sig[:, 0]
+    sig[3, 1] += 1  # the fourth min-hash of the first tree differs
+    label = jaccard.labels(sig)
+    below = [np.uint64(b) for b in jaccard.BELOW]
+    assert label[0, 0] >> below[2] == label[1, 0] >> below[2] and label[0, 0] != label[1, 0]
+    assert (label[0, 1:] == label[1, 1:]).all()
+    sketch = jaccard.sketches(label)
+    assert jaccard.agreement(sketch[0], sketch[1]) > 0.98 and abs(jaccard.agreement(sketch[2], sketch[3])) < 0.3
+
+
+def test_ids_that_are_not_integers_are_refused(spark):
+    with pytest.raises(TypeError, match="integer ids"):
+        jaccard.groups(spark.createDataFrame([("a", "b")], "doc_id string, text string"))
+
+
 def test_components_of_long_chains(spark):
     chain = [(i, i + 1) for i in range(200)] + [(1000, 1001), (1000, 1002)]
     got = {r["node"]: r["root"] for r in jaccard.components(spark.createDataFrame(chain, "a bigint, b bigint")).collect()}
@@ -257,12 +297,51 @@ def test_passing_over_windows_loses_nothing(spark):
 
 def test_bit_sampling_reaches_its_recall():
     rng = random.Random(8)
-    texts = [decontam.normal_text(_prose(rng, 30)) for _ in range(60)]
-    x = decontam.build(list(range(60)), texts)
-    near = [decontam._edited(t, int(e), rng) for t, e in zip(texts, x.edits, strict=True)]
-    assert decontam.meet(x, near, np.arange(60)).mean() >= 0.95
-    far = [texts[(i + 7) % 60] for i in range(60)]
-    assert decontam.meet(x, far, np.arange(60)).mean() < 0.5
+    texts = [decontam.normal_text(_prose(rng, rng.randint(4, 40))) for _ in range(80)]
+    x = decontam.build(list(range(80)), texts)
+    near = [decontam._edited(t, int(e), rng) for _ in range(5) for t, e in zip(texts, x.edits, strict=True)]
+    of = np.tile(np.arange(80), 5)
+    assert decontam.meet(x, near, of).mean() >= 0.97
+    far = [texts[(i + 7) % 80] for i in range(80)]
+    assert decontam.meet(x, far, np.arange(80)).mean() < 0.5
+
+
+def test_tables_alone_find_the_items():
+    """All windows probe the tables, with nothing passed over before."""
+    rng = random.Random(12)
+    items = [_prose(rng, rng.randint(3, 25)) for _ in range(12)]
+    x = decontam.build(list(range(12)), [decontam.normal_text(t) for t in items])
+    rows, truth = [], set()
+    for d in range(60):
+        i = rng.randrange(12)
+        rows.append(_prose(rng, 6) + ". " + changed(rng, items[i], int(x.edits[i]), "etaoin") + " " + _prose(rng, 6))
+        truth.add((d, i))
+    every = {f[:2] for f in decontam.search(x, pa.array(rows), True)}
+    assert every <= truth and len(every) >= 0.95 * len(truth)
+    assert {f[:2] for f in decontam.search(x, pa.array(rows))} >= every
+
+
+def test_short_items_keep_more_pieces_than_edits():
+    rng = random.Random(13)
+    for n in [*range(8, 45), 1000, 1025, 5000]:
+        t = (_prose(rng, n)[:n]).encode()
+        x = decontam.build([1], [t.strip()[:n]])
+        assert (x.need >= 1).all() and (x.most <= x.size // 6).all()
+        assert x.size.sum() == len(x.texts[0]) and x.size.max() <= decontam.WINDOW
+    x = decontam.build([1], [b"what is the tall tree"])
+    assert [f[:2] for f in decontam.search(x, pa.array(["so whxt is the txll tree then"]))] == [(0, 1 - 1)]
+
+
+def test_an_item_of_any_length(spark):
+    rng = random.Random(14)
+    long = _prose(rng, 6000)  # 36 KB among short ones
+    items = spark.createDataFrame([("long", long), ("short", _prose(rng, 12)), ("other", "a few words only")], "item_id string, text string")
+    docs = spark.createDataFrame([(1, "lead " + long + " tail"), (2, _prose(rng, 300)), (3, changed(rng, long, 30, "etaoin"))], "doc_id bigint, text string")
+    got = sorted((r["doc_id"], r["item_id"]) for r in decontam.leaks(docs, items).collect())
+    assert got == [(1, "long"), (3, "long")]
+    big = _prose(rng, 170000)[:1000000].encode()
+    x = decontam.build([1, 2], [big, b"a few words only"])
+    assert len(x.item) > 900 and max(len(s.value) for s in x.seeds) < 130000
 
 
 def test_leak_edges(spark, awkward, nothing):

@@ -34,7 +34,8 @@ def demux_plain(data: bytes) -> list[tuple]:
             continue
         body = p[at:]
         if pid == 0 or pid in pmts:
-            for a, b in mpegts._entries(body, 0 if pid == 0 else 2):
+            size = 3 + ((body[2] & 15) << 8 | body[3])  # a section of its own after the pointer
+            for a, b in mpegts.entries(body[1 : 1 + size], 0 if pid == 0 else 2):
                 pmts.add(b) if pid == 0 else streams.__setitem__(a, b)
             continue
         if pid in last:
@@ -91,6 +92,71 @@ def test_round_trip_and_damage_against_plain():
         assert [(u[1], u[2], u[3], u[4]) for u in units if u[0] == i] == demux_plain(blob)
 
 
+def _packets(pid, data, counter=0, starts=True, room=184):
+    """Payload packets of one identifier; packets with less room carry an adaptation field."""
+    out = []
+    while data:
+        part, data = data[:room], data[room:]
+        fill = 184 - len(part)
+        field = bytes([fill - 1]) + (b"\0" + b"\xff" * (fill - 2) if fill > 1 else b"") if fill else b""
+        out.append(bytes([0x47, 0x40 * starts | pid >> 8, pid & 255, (0x30 if fill else 0x10) | counter & 15]) + field + part)
+        counter, starts = counter + 1, False
+    return out
+
+
+def _map(streams, number=1, version=0):
+    body = bytes([0xE0 | 0x101 >> 8, 0x01, 0xF0, 0]) + b"".join(bytes([t, 0xE0 | p >> 8, p & 255, 0xF0, 3, 10, 1, 65]) for p, t in streams)
+    n = len(body) + 9
+    head = bytes([2, 0xB0 | n >> 8, n & 255, number >> 8, number & 255, 0xC1 | version << 1, 0, 0]) + body
+    return head + mpegts.crc32(head).to_bytes(4, "big")
+
+
+def _pes(payload, pts, dts=None):
+    def stamp(mark, v):
+        return bytes([mark << 4 | (v >> 30 & 7) << 1 | 1, v >> 22 & 255, (v >> 15 & 127) << 1 | 1, v >> 7 & 255, (v & 127) << 1 | 1])
+
+    times = stamp(2, pts) if dts is None else stamp(3, pts) + stamp(1, dts)
+    rest = bytes([0x80, 0x80 if dts is None else 0xC0, len(times)]) + times + payload
+    return b"\0\0\1\xe0" + len(rest).to_bytes(2, "big") + rest
+
+
+PAT2 = mpegts.PAT[1:]
+
+
+@pytest.mark.parametrize("room", [184, 100, 9])
+def test_program_maps_over_many_packets(room):
+    streams = [(0x200 + i, 0x1B if i % 2 else 0x0F) for i in range(60)]  # a map of nearly 500 bytes
+    table = _map(streams)
+    packets = _packets(0, b"\0" + PAT2) + _packets(0x100, b"\0" + table, room=room)
+    for i in (3, 40):
+        packets += _packets(0x200 + i, _pes(b"payload %d" % i, 9000 + i, 4500 + i if i == 3 else None))
+    k = next(B.blocks(pa.array([b"".join(packets)], pa.binary())))
+    u = mpegts.demux_block(k)
+    assert u["pid"].tolist() == [0x203, 0x228] and u["stream_type"].tolist() == [0x1B, 0x0F]
+    assert u["pts"].tolist() == [9003, 9040] and u["both"].tolist() == [True, False] and u["dts"][0] == 4503
+    lost = b"".join(p for j, p in enumerate(packets) if j != 2)  # a packet of the map is missing
+    assert len(mpegts.demux_block(next(B.blocks(pa.array([lost], pa.binary()))))["row"]) == 0
+
+
+def test_sections_that_share_packets():
+    one, two = _map([(0x201, 6)]), _map([(0x300 + i, 6) for i in range(30)], 2)
+    three = _map([(0x202, 6)], 3)
+    data = one + two + three  # the second begins in the first packet and ends in the last
+    first, rest = data[:183], data[183:]
+    tail = len(one) + len(two) - 183  # bytes of the second in the second packet
+    assert 0 < tail < 183 and len(rest) < 183
+    packets = [(True, False, b"\0" + first), (True, False, bytes([tail]) + rest + b"\xff" * (183 - len(rest)))]
+    assert mpegts.sections(packets) == [one, two, three]
+    assert mpegts.sections([packets[0], (True, True, packets[1][2])]) == [one, three]
+    cut = [(True, False, b"\0" + one[:2]), (False, False, one[2:] + b"\xff" * 9)]  # even the header is cut
+    assert mpegts.sections(cut) == [one]
+    assert mpegts.entries(one, 2) == [(0x201, 6)] and mpegts.entries(one[:-1] + b"x", 2) == [] and mpegts.entries(one, 0) == []
+    later = bytearray(one)
+    later[5] &= 0xFE  # not yet in force
+    later[-4:] = mpegts.crc32(bytes(later[:-4])).to_bytes(4, "big")
+    assert mpegts.entries(bytes(later), 2) == []
+
+
 def test_counters_and_resynchronisation():
     blob = _streams(["\n".join("y" * 300 for _ in range(9))])[0]
     packets = [blob[i : i + 188] for i in range(0, len(blob), 188)]
@@ -151,3 +217,6 @@ def test_index_edges(spark):
     got = warcindex.merge(spark.createDataFrame(rows, schema)).orderBy("seq").collect()
     assert [(r["url_key"][:8], r["page_id"], r["capture_no"]) for r in got] == [(")", 3, 1), ("com,a)", None, 1), ("com,a)", None, 2), ("com,a)/y", 4, 1)]
     assert warcindex.merge(spark.createDataFrame([], schema)).collect() == []
+    named = spark.createDataFrame([("http://a.com", "1", f"id{i % 7}", "d") for i in range(40)] + [("http://a.com", "1", None, "d")], "url string, ts string, page_id string, digest string").repartition(3)
+    ids = [r["page_id"] for r in warcindex.merge(named, rows_per_range=5).orderBy("seq").collect()]
+    assert ids == [None, *sorted(f"id{i % 7}" for i in range(40))]

@@ -34,7 +34,7 @@ def test_pipeline_against_brute_force(spark, small):
     left = {}
     for d, t in rows.items():
         keep = None if t is None else [x for i, x in enumerate(t.split("\n")) if (d, i) not in gone]
-        if t is None or len(keep) > t.count("\n") or any(len(x.encode()) >= 16 for x in keep):
+        if t is None or len(keep) > t.count("\n") or any(keep):
             left[d] = t if t is None else "\n".join(keep)
     links = plain_pairs(list(left.items()), 0.5)
     parent = {d: d for d in left}

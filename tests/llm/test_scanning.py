@@ -1,7 +1,9 @@
 """Language spans, toxicity, secrets, BPE and the byte scanner, against plain versions."""
 
 import base64
+import math
 import random
+import re
 
 import numpy as np
 import pyarrow as pa
@@ -21,8 +23,6 @@ def test_byte_scanner_against_python():
         words += [(k.first + r, k.data[a:b].tobytes().decode()) for a, b, r in zip(s, e, row, strict=True)]
         s, e, row, no = B.splits(k, 10)
         pieces += [(k.first + r, n, k.data[a:b].tobytes().decode()) for a, b, r, n in zip(s, e, row, no, strict=True)]
-    import re
-
     assert words == [(i, w) for i, t in enumerate(texts) for w in re.findall(r"\w+", t or "")]
     assert pieces == [(i, n, p) for i, t in enumerate(texts) if t is not None for n, p in enumerate(t.split("\n"))]
     sliced = column.slice(3, 3)
@@ -76,7 +76,18 @@ def test_bpe_edges(spark, awkward, nothing):
     bad = spark.createDataFrame([(1, [60000])], "doc_id bigint, token_ids array<int>")
     with pytest.raises(Exception, match="not in the vocabulary"):
         bpe.decode(bad).collect()
+    cut = bpe.Coder(open(bpe.DEFAULT_VOCABULARY, "rb").read()).encode_block(next(B.blocks(pa.array(["😀"]))))[0].tolist()
+    part = spark.createDataFrame([(1, cut[:1])], "doc_id bigint, token_ids array<int>")
+    assert len(cut) > 1 and "\ufffd" in bpe.decode(part).first()["text"]  # cut inside a character
+
 
+def test_two_vocabularies_in_one_worker(spark, tmp_path):
+    small = tmp_path / "bytes.tiktoken"
+    small.write_bytes(b"\n".join(base64.b64encode(bytes([i])) + b" " + str(i).encode() for i in range(256)))
+    docs = spark.createDataFrame([(1, "the cat")], "doc_id bigint, text string").coalesce(1)
+    for _ in range(2):
+        assert bpe.encode(docs, vocabulary=str(small)).first()["token_ids"] == list(b"the cat")
+        assert bpe.encode(docs).first()["n_tokens"] < 7
 
 # language ------------------------------------------------------------------
 
@@ -108,6 +119,45 @@ def test_viterbi_side_by_side_equals_plain():
         at += c
 
 
+def test_viterbi_in_parts_equals_one_pass():
+    rng = np.random.default_rng(4)
+    for _ in range(20):
+        counts = rng.integers(0, 40, 6)
+        scores = rng.normal(0, 3, (counts.sum(), 4)).astype(np.float32)
+        assert (langid.viterbi(scores, counts, 2.5, part=5) == langid.viterbi(scores, counts, 2.5)).all()
+
+
+def test_word_scores_against_plain():
+    rng = random.Random(6)
+    texts = [" ".join("".join(rng.choice(letters) for _ in range(rng.randint(1, 7))) for _ in range(60)) for letters in ("abcde", "cdefé", "где жз") for _ in range(8)]
+    langs = [x for x in ("aa", "bb", "cc") for _ in range(8)]
+    model = langid.fit(pa.array(texts), langs)
+    k = next(B.blocks(pa.array(["abé де x", "ced жз2ab"]), 1 << 30))
+    s, e, row, scores = langid.word_scores(model, k)
+
+    def bucket(a, b, c):
+        return ((a | b << 8 | c << 16) * 0x9E3779B1 & 0xFFFFFFFF) >> 16
+
+    for i, (a, b, r) in enumerate(zip(s, e, row, strict=True)):
+        word = k.data[a:b].tobytes()
+        text = k.data[k.starts[r] : k.ends[r]].tobytes().lower()
+        inside = lambda p, t=text: t[p] if 0 <= p < len(t) and B.LETTER[t[p]] else 32
+        latin = word[0] < 0xD0
+        for j, lang in enumerate(model.languages[: model.trained]):
+            want = sum(float(model.table[bucket(inside(p - 1), inside(p), inside(p + 1)), j]) for p in range(a - k.starts[r], b - k.starts[r]))
+            want += 0 if latin == (lang != "cc") else langid.IMPOSSIBLE
+            assert scores[i, j] == pytest.approx(want, abs=1e-3)
+    assert len(s) == 6
+
+
+def test_training_sample_is_bounded(spark):
+    rows = [(None, "same words here", "en")] * 50 + [(i, "andere Worte da", "de") for i in range(30)]
+    model = langid.train(spark.createDataFrame(rows, "doc_id bigint, text string, lang string"), per_language=5)
+    assert model.languages[:2] == ["de", "en"]
+    few = langid.fit(pa.array(["same words here"] * 5 + ["andere Worte da"] * 5), ["en"] * 5 + ["de"] * 5)
+    assert np.allclose(model.table, few.table)
+
+
 def test_languages_of_held_out_documents(spark):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     model = langid.train(docs.where("doc_id % 2 = 0"))
@@ -173,6 +223,61 @@ def test_noisy_or_learns_from_document_labels():
     assert sum(any(w in t for w in ("vile", "nasty", "awful")) for t in hit) > 0.97 * len(hit)
 
 
+def _fit_plain(texts, toxic, epochs=70, rate=0.15, l1=1e-4, min_docs=5):
+    """The same training, one sentence and feature at a time."""
+    def features(sentence):
+        words = re.findall(r"[a-z0-9]+", sentence.lower())
+        return words + [w[:n] + "*" + str(n) for w in words for n in toxicity.STEMS if len(w) >= n]
+
+    docs = [[features(s) for s in re.split(r"[\n!.?]", t) if s] for t in texts]
+    seen: dict = {}
+    for d in docs:
+        for f in {f for s in d for f in s}:
+            seen[f] = seen.get(f, 0) + 1
+    w = {f: 0.0 for f, c in seen.items() if c >= min_docs}
+    b, m, v, mb, vb = -5.0, dict.fromkeys(w, 0.0), dict.fromkeys(w, 0.0), 0.0, 0.0
+    for step in range(1, epochs + 1):
+        g, gb = dict.fromkeys(w, 0.0), 0.0
+        for d, y in zip(docs, toxic, strict=True):
+            p = [1 / (1 + math.exp(-(b + sum(w.get(f, 0.0) for f in s)))) for s in d]
+            q = math.prod(1 - x for x in p)
+            for s, x in zip(d, p, strict=True):
+                part = x * (-q / max(1 - q, 1e-9) if y else 1.0) / len(docs)
+                gb += part
+                for f in s:
+                    if f in g:
+                        g[f] += part
+        a, c = 1 - 0.9**step, 1 - 0.99**step
+        for f in w:
+            m[f], v[f] = 0.9 * m[f] + 0.1 * g[f], 0.99 * v[f] + 0.01 * g[f] ** 2
+            pace = rate / (math.sqrt(v[f] / c) + 1e-6)
+            x = w[f] - pace * m[f] / a
+            w[f] = math.copysign(max(abs(x) - pace * l1, 0), x)
+        mb, vb = 0.9 * mb + 0.1 * gb, 0.99 * vb + 0.01 * gb**2
+        b -= rate * (mb / a) / (math.sqrt(vb / c) + 1e-6)
+    weight = lambda s: b + sum(w[f] for f in features(s) if abs(w.get(f, 0)) > 1e-3)
+    return lambda s: 1 / (1 + math.exp(-weight(s)))
+
+
+def test_training_and_query_against_brute_force(spark):
+    texts, y = _bags(150, 5)
+    plain = _fit_plain(texts, y)
+    model = toxicity.fit(pa.array(texts), y)
+    held, _ = _bags(60, 6)
+    want = set()
+    for d, t in enumerate(held):
+        parts = [s for s in re.split(r"[\n!.?]", t) if s]
+        p = [plain(s) for s in parts]
+        score = 1 - math.prod(1 - x for x in p)
+        if score >= toxicity.THRESHOLD:
+            for i, (s, x) in enumerate(zip(parts, p, strict=True)):
+                if x >= toxicity.THRESHOLD or (max(p) < toxicity.THRESHOLD and i == p.index(max(p))):
+                    want.add((d, i, s, round(x, 3), round(score, 3)))
+    df = spark.createDataFrame(list(enumerate(held)), "doc_id bigint, text string")
+    got = {(r["doc_id"], r["sentence_no"], r["sentence"], round(r["sentence_score"], 3), round(r["doc_score"], 3)) for r in toxicity.offending(df, model).collect()}
+    assert got == want and len(want) > 10
+
+
 def test_toxicity_held_out(spark):
     d = "/root/testdata/sf0.1"
     docs, labels = spark.read.parquet(f"{d}/documents.parquet"), spark.read.parquet(f"{d}/labels.parquet")
@@ -224,6 +329,20 @@ def test_secret_ratios_and_held_out_samples(spark, sf_dir):
         assert of([t])[0] == pytest.approx(_ratio_plain(model, t), abs=1e-6)
 
 
+def test_scan_of_whole_texts_against_plain(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    model = secrets.train(docs)
+    want = set()
+    for r in docs.collect():
+        raw = r["text"].encode()
+        for m in re.finditer(rb"[0-9A-Za-z+/_-]{16,}", raw):
+            token = m.group().decode()
+            if not token.isdigit() and _ratio_plain(model, token) >= secrets.THRESHOLD:
+                want.add((r["doc_id"], m.start(), m.end(), token[:4] + "***"))
+    got = {(r["doc_id"], r["start"], r["end"], r["masked"]) for r in secrets.scan(docs, model).collect()}
+    assert got == want and want
+
+
 def test_secret_scan_and_edges(spark, sf_dir, awkward, nothing):
     model = secrets.train(spark.read.parquet(f"{sf_dir}/documents.parquet"))
     key = "4f9a1c77be02d3e8a65b90cc12ef7a3d"
