@@ -1,115 +1,286 @@
-"""The algorithms that ranked joins are compared with, in bulk form.
+"""The algorithms that ranked joins are compared with, over lists in order of rank.
 
-``nra`` is the multi-way join without look-ups, ``stream_combine`` the same with
-objects met in every list only; ``fa``, ``ta`` and ``ca`` use look-ups.  All give the
-exact top k; what differs is what they read, which the traced tier counts.
+An algorithm is a schedule, which says how deep each list has been read after
+step t, and a stop rule, which once true stays true.  The last step is therefore
+found by doubling and bisection, each try being one aggregate over the prefix read
+so far; every list is read once per doubling, and the driver sees numbers only.
+The depths and random accesses are those of the row-at-a-time algorithms.
 """
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
+from dataclasses import dataclass, field
 from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.combine import Combine, resolve
-from ..sources.ranked import cuts, with_rank, written
-from .bulk import GROWTH, bounds, cutoff_topk, everywhere, finish, lookup, multiway, naive, worst
+from ..sources.ranked import with_rank, written
+from .bulk import best, cutoff_topk, everywhere, finish, lookup, naive, worst
 
 __all__ = ["ca_topk", "cutoff_topk", "fa_topk", "multistep_topk", "naive", "nra_topk", "properties", "quick_combine_topk", "stream_combine_topk", "ta_topk"]
 
 
-def nra_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum") -> DataFrame:
-    """Deepen until the k best by worst total are separated from all others, ranges open."""
-    c, m = resolve(combine), len(inputs)
-    _, counts = cuts(list(inputs), [1.0])
-    share = min(1.0, 4 * k / max([*counts, 1]))
-    while share < 1.0:
-        edges, _ = cuts(list(inputs), [share])
-        cutoffs = [e[0] for e in edges]
-        state = bounds(inputs, cutoffs, c)
-        top = written(state.orderBy(F.col("worst").desc(), F.col("best").desc(), "key").limit(k), "top")
-        low = top.agg(F.min("worst").alias("m"), F.count(F.lit(1)).alias("n"), F.max((F.col("best") - F.col("worst"))).alias("open")).first()
-        rest = state.join(F.broadcast(top.select("key")), "key", "left_anti").agg(F.max("best")).first()[0]
-        # canonical order needs the scores themselves, so ranges of the answer must be points too
-        if low["n"] == k and low["open"] == 0 and low["m"] > max(c.value(cutoffs), rest if rest is not None else 0):
-            return finish(top.select("key", F.col("worst").alias("score")), k)
-        share *= GROWTH
-    return naive(inputs, k, c)
-
-
-def stream_combine_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum") -> DataFrame:
-    """Report only objects met in every list."""
-    c, m = resolve(combine), len(inputs)
-    _, counts = cuts(list(inputs), [1.0])
-    share = min(1.0, 4 * k / max([*counts, 1]))
-    while share < 1.0:
-        edges, _ = cuts(list(inputs), [share])
-        cutoffs = [e[0] for e in edges]
-        state = bounds(inputs, cutoffs, c)
-        full = state.where(everywhere(m))
-        low = full.select("worst").orderBy(F.col("worst").desc()).limit(k).agg(F.min("worst").alias("m"), F.count(F.lit(1)).alias("n")).first()
-        rest = state.where(~everywhere(m)).agg(F.max("best")).first()[0]
-        if low["n"] == k and low["m"] > max(c.value(cutoffs), rest if rest is not None else 0):
-            return finish(full.select("key", F.col("worst").alias("score")), k)
-        share *= GROWTH
-    return naive(inputs, k, c)
-
-
-def fa_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum") -> DataFrame:
-    """Read to the depth at which k objects were met everywhere, look up all objects met, keep the best."""
-    c, m = resolve(combine), len(inputs)
-    ranks = written(reduce(DataFrame.unionByName, [with_rank(x).select("key", "rank") for x in inputs]), "ranks")
+@dataclass
+class Cost:
+    """What an algorithm read: depth of each list, random accesses, and tries of its stop rule."""
+
+    depths: list[int] = field(default_factory=list)
+    random: int = 0
+    tries: int = 0
+
+
+def ranked(inputs: Sequence[DataFrame]) -> list[DataFrame]:
+    """Inputs with their ranks; those that have them already are taken as they are."""
+    return [x if "rank" in x.columns else written(with_rank(x), "ranked") for x in inputs]
+
+
+class Prefix:
+    """The lists down to some depth, one row per object with the grade and rank it has in each."""
+
+    def __init__(self, inputs: Sequence[DataFrame], c: Combine):
+        self.inputs, self.c, self.m = list(inputs), c, len(inputs)
+        sizes = reduce(DataFrame.unionByName, [x.select(F.lit(i).alias("input"), "rank") for i, x in enumerate(inputs)]).groupBy("input").agg(F.max("rank").alias("n")).collect()  # a number per list
+        self.sizes = [dict(map(tuple, sizes)).get(i, 0) for i in range(self.m)]
+        self.depth, self.rows = 0, None
+
+    @property
+    def longest(self) -> int:
+        return max(self.sizes)
+
+    def reach(self, depth: int) -> None:
+        if self.rows is None or depth > self.depth:
+            self.depth = depth
+            tagged = reduce(DataFrame.unionByName, [x.where(F.col("rank") <= depth).select("key", "grade", "rank", F.lit(i).alias("input")) for i, x in enumerate(self.inputs)])
+            columns = [F.max(F.when(F.col("input") == i, F.col(c))).alias(f"{c[0]}{i}") for i in range(self.m) for c in ("grade", "rank")]
+            self.rows = written(tagged.groupBy("key").agg(*columns), "prefix")
+
+    def bottoms(self, depths: Sequence[int]) -> list[float]:
+        """Grades last seen; 0 once a list was read past its end."""
+        self.reach(max(min(d, n) for d, n in zip(depths, self.sizes, strict=True)))
+        at = [F.max(F.when(F.col(f"r{i}") == min(d, n), F.col(f"g{i}"))).alias(f"x{i}") for i, (d, n) in enumerate(zip(depths, self.sizes, strict=True))]
+        row = self.rows.agg(*at).first()
+        return [0 if d > n else (row[i] or 0) for i, (d, n) in enumerate(zip(depths, self.sizes, strict=True))]
+
+    def state(self, depths: Sequence[int], known: Sequence = ()) -> DataFrame:
+        """(key, g0.., r0..) of what was met at these depths; objects in ``known`` with all their grades (``full`` columns)."""
+        self.reach(max(min(d, n) for d, n in zip(depths, self.sizes, strict=True)))
+        met = [F.when(F.col(f"r{i}") <= d, F.col(f"g{i}")).alias(f"g{i}") for i, d in enumerate(depths)]
+        out = self.rows.where(reduce(lambda a, b: a | b, [F.col(f"r{i}") <= d for i, d in enumerate(depths)])).select("key", *met)
+        if known:
+            keys = [k for k, _ in known]
+            full = out.sparkSession.createDataFrame([(k, *g) for k, g in known], out.schema)
+            out = out.where(~F.col("key").isin(keys)).unionByName(full)
+        return out
+
+
+def first_step(holds: Callable[[int], bool], start: int, last: int) -> int:
+    """Least step at which a rule holds that stays true once it is; ``last`` if none before."""
+    low, high = 0, min(start, last)
+    while high < last and not holds(high):
+        low, high = high, min(2 * high, last)
+    while high - low > 1:
+        mid = (low + high) // 2
+        if holds(mid):
+            high = mid
+        else:
+            low = mid
+    return high
+
+
+def _bounded(p: Prefix, depths: Sequence[int], bottoms: Sequence[float], known: Sequence = ()) -> DataFrame:
+    state = p.state(depths, known)
+    return state.select("key", everywhere(p.m).alias("full"), worst(p.c, p.m).alias("worst"), best(p.c, bottoms).alias("best"))
+
+
+
+
+def _order():
+    return [F.col("worst").desc(), F.col("best").desc(), F.col("key")]
+
+
+def _separated(p: Prefix, depths: Sequence[int], k: int, complete: bool = False, known: Sequence = ()) -> bool:
+    """Whether no object outside the k best, met or not, can be better than the k-th worst total; ranges may be open."""
+    bottoms = p.bottoms(depths)
+    state = _bounded(p, depths, bottoms, known)
+    top = (state.where("full") if complete else state).orderBy(*_order()).limit(k)
+    rest = state.join(F.broadcast(top.select("key")), "key", "left_anti").agg(F.max("best").alias("rest"))
+    row = top.agg(F.min("worst").alias("low"), F.count(F.lit(1)).alias("n")).crossJoin(rest).first()
+    return row["n"] == k and row["low"] >= max(p.c.value(bottoms), row["rest"] if row["rest"] is not None else 0)
+
+
+def nra_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum", cost: Cost | None = None, complete: bool = False) -> DataFrame:
+    """No random access: (rank_out, key, worst, best, depth), stopped at the first depth that separates k objects, their ranges open or not.
+
+    With ``complete`` only objects met in every list are reported (and have points for ranges).
+    """
+    c, cost = resolve(combine), cost or Cost()
+    p = Prefix(ranked(inputs), c)
+
+    def holds(d: int) -> bool:
+        cost.tries += 1
+        return _separated(p, [d] * p.m, k, complete)
+
+    d = first_step(holds, 2 * k, p.longest + 1)
+    cost.depths = [min(d, n) for n in p.sizes]
+    state = _bounded(p, [d] * p.m, p.bottoms([d] * p.m))
+    if complete and d <= p.longest:
+        state = state.where("full")
+    top = state.orderBy(*_order()).limit(k)
+    from pyspark.sql import Window as W
+
+    return top.select(F.row_number().over(W.orderBy(*_order())).cast("bigint").alias("rank_out"), "key", "worst", "best", F.lit(d).cast("bigint").alias("depth"))
+
+
+def stream_combine_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum", cost: Cost | None = None) -> DataFrame:
+    """Report only objects met in every list: (rank_out, key, score, depth)."""
+    return nra_topk(inputs, k, combine, cost, complete=True).select("rank_out", "key", F.col("worst").alias("score"), "depth")
+
+
+def fa_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum", cost: Cost | None = None) -> DataFrame:
+    """Read to the depth at which k objects were met everywhere, look up all objects met, keep the best: (rank_out, key, score)."""
+    c, m, cost = resolve(combine), len(inputs), cost or Cost()
+    inputs = ranked(inputs)
+    ranks = reduce(DataFrame.unionByName, [x.select("key", "rank") for x in inputs])
     full = ranks.groupBy("key").agg(F.count(F.lit(1)).alias("lists"), F.max("rank").alias("deepest")).where(F.col("lists") == m)
     depth = full.select("deepest").orderBy("deepest").limit(k).agg(F.max("deepest").alias("d"), F.count(F.lit(1)).alias("n")).first()
     if depth["n"] < k:
         return naive(inputs, k, c)
-    # ties at the last rank of a list are met too, so that the order by key is exact
-    met = written(ranks.where(F.col("rank") <= depth["d"]).select("key").distinct(), "met")
-    scored = written(lookup(inputs, met, met.count()).select("key", worst(c, m).alias("score")), "scored")
+    cost.depths = [depth["d"]] * m
+    met = written(ranks.where(F.col("rank") <= depth["d"]).groupBy("key").agg(F.count(F.lit(1)).alias("lists")), "met")
+    n, seen = met.agg(F.count(F.lit(1)), F.sum("lists")).first()
+    cost.random = n * m - seen
+    scored = written(lookup(inputs, met, n).select("key", worst(c, m).alias("score")), "scored")
+    # objects that tie with the k-th but lie deeper may lead by key; then everything is scored
     kth = finish(scored, k).agg(F.min("score")).first()[0]
-    bottoms = [with_rank(x).where(F.col("rank") == depth["d"]).select("grade").first()[0] for x in inputs]
-    return finish(scored, k) if kth > c.value(bottoms) else naive(inputs, k, c)
+    bottoms = reduce(DataFrame.unionByName, [x.where(F.col("rank") == depth["d"]).select(F.lit(i).alias("i"), "grade") for i, x in enumerate(inputs)]).collect()  # a number per list
+    return finish(scored, k) if kth > c.value([g for _, g in sorted(map(tuple, bottoms))]) else naive(inputs, k, c)
+
+
+def ta_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum", policy: str = "round_robin", cost: Cost | None = None, block: int = 1) -> DataFrame:
+    """Look every object up as it is met; stop when k scores reach the total of the grades last seen: (rank_out, key, score).
+
+    ``policy``: ``round_robin`` reads all lists in turn and tests after each turn, ``fixed``
+    tests after each read, ``steepest`` reads next the list whose grades fell most over
+    its last ``block`` objects (judged from these grades alone).
+    """
+    c, cost = resolve(combine), cost or Cost()
+    p = Prefix(ranked(inputs), c)
+    schedule = _schedule(p, policy, block)
+    scored: list = [0, None]
 
+    def holds(t: int) -> bool:
+        cost.tries += 1
+        depths = schedule(t)
+        bottoms = p.bottoms(depths)
+        if scored[0] < p.depth:  # totals of all objects within reach, with the depth at which each list meets them
+            met = p.rows.select("key", *(f"r{i}" for i in range(p.m)))
+            full = lookup(p.inputs, met, sum(p.sizes)).select("key", worst(c, p.m).alias("score"))
+            scored[:] = [p.depth, written(met.join(full, "key"), "scored")]
+        seen = scored[1].where(reduce(lambda a, b: a | b, [F.col(f"r{i}") <= d for i, d in enumerate(depths)]))
+        low = seen.select("score").orderBy(F.col("score").desc()).limit(k).agg(F.min("score"), F.count(F.lit(1))).first()
+        return min(depths) > 0 and low[1] == k and low[0] >= c.value(bottoms)
 
-def ta_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum", depths: Sequence[float] | None = None) -> DataFrame:
-    """Read prefixes, look every met object up, stop when k scores beat the total of the cut-offs."""
-    c, m = resolve(combine), len(inputs)
-    _, counts = cuts(list(inputs), [1.0])
-    relative = list(depths or [1.0] * m)
-    share = min(1.0, 2 * k / max([*counts, 1]))
-    while share < 1.0:
-        edges, _ = cuts(list(inputs), sorted({min(1.0, share * r) for r in relative}))
-        names = sorted({min(1.0, share * r) for r in relative})
-        tau = [e[names.index(min(1.0, share * r))] for e, r in zip(edges, relative, strict=True)]
-        met = written(reduce(DataFrame.union, [x.where(F.col("grade") >= F.lit(t)).select("key") for x, t in zip(inputs, tau, strict=True)]).distinct(), "met")
-        scored = lookup(inputs, met, met.count()).select("key", worst(c, m).alias("score"))
-        top = written(finish(scored, k), "top")
-        low = top.agg(F.min("score").alias("m"), F.count(F.lit(1)).alias("n")).first()
-        if low["n"] == k and low["m"] > c.value(tau):
-            return top
-        share *= GROWTH
-    return naive(inputs, k, c)
+    t = first_step(holds, 2 * k, schedule(None))
+    holds(t)  # the prefix of the last step
+    depths = schedule(t)
+    cost.depths = [min(d, n) for d, n in zip(depths, p.sizes, strict=True)]
+    seen = scored[1].where(reduce(lambda a, b: a | b, [F.col(f"r{i}") <= d for i, d in enumerate(depths)]))
+    cost.random = seen.count() * (p.m - 1)
+    out = written(finish(seen, k), "top")
+    kth = out.agg(F.min("score")).first()[0]
+    # an unmet object may tie with the k-th and lead by key
+    return out if kth is not None and kth > c.value(p.bottoms(depths)) else naive(p.inputs, k, c)
 
 
-def multistep_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum") -> DataFrame:
-    """Threshold algorithm that leads with the first list."""
-    return ta_topk(inputs, k, combine, [2.0, *[1.0] * (len(inputs) - 1)])
+def _schedule(p: Prefix, policy: str, block: int) -> Callable[[int | None], list[int] | int]:
+    """Depths of the lists after step t; for None the number of steps."""
+    m = p.m
+    if policy == "round_robin":
+        return lambda t: p.longest + 1 if t is None else [t] * m
+    if policy == "fixed":
+        return lambda t: m * (p.longest + 1) if t is None else [t // m + (i < t % m) for i in range(m)]
+    taken: list[list[int]] = [[0] * m]
+    falls: dict[tuple[int, int], float] = {}
+    reach = [0]
 
+    def grades(depth: int) -> None:
+        """Grades at the ends of blocks, a few numbers per list."""
+        reach[0] = depth
+        rows = reduce(DataFrame.unionByName, [x.where((F.col("rank") <= depth) & ((F.col("rank") % block == 0) | (F.col("rank") == 1))).select(F.lit(i).alias("i"), "rank", "grade") for i, x in enumerate(p.inputs)])
+        falls.update({(r["i"], r["rank"]): r["grade"] for r in rows.collect()})
 
-def quick_combine_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum") -> DataFrame:
-    """Threshold algorithm that reads deeper where grades fall faster."""
-    _, counts = cuts(list(inputs), [1.0])
-    share = min(0.5, 2 * k / max([*counts, 1]))
-    edges, _ = cuts(list(inputs), [share / 4, share])
-    fall = [max(e[0] - e[1], 1) for e in edges]
-    return ta_topk(inputs, k, combine, [max(0.5, 2.0 * f / max(fall)) for f in fall])
+    def after(t: int | None) -> list[int] | int:
+        if t is None:
+            return sum(-(-n // block) for n in p.sizes)
+        while len(taken) <= t:
+            now = taken[-1]
+            if max(now) + block > reach[0]:
+                grades(max(64 * block, 2 * reach[0]))
 
+            def fall(i: int) -> float:
+                if now[i] >= p.sizes[i]:
+                    return -1
+                if now[i] < max(2, block + 1):
+                    return float("inf")
+                return falls[i, max(1, now[i] - block)] - falls[i, now[i]]
 
-def ca_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum") -> DataFrame:
-    """Bounds as without look-ups, then look-ups for the few objects that could still matter."""
-    return multiway(inputs, k, combine)
+            lead = max(range(m), key=lambda i: (fall(i), -i))
+            taken.append([min(d + block, p.sizes[i]) if i == lead else d for i, d in enumerate(now)])
+        return taken[t]
+
+    return after
+
+
+def multistep_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum", cost: Cost | None = None) -> DataFrame:
+    """Threshold algorithm that tests after each read, in the order of the lists."""
+    return ta_topk(inputs, k, combine, "fixed", cost)
+
+
+def quick_combine_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum", cost: Cost | None = None, block: int = 1) -> DataFrame:
+    """Threshold algorithm that reads where grades fall fastest."""
+    return ta_topk(inputs, k, combine, "steepest", cost, block)
+
+
+def ca_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum", h: int = 20, cost: Cost | None = None) -> DataFrame:
+    """Bounds as without random access, but after every ``h`` steps the incomplete object of the highest bound is looked up: (rank_out, key, score).
+
+    ``h`` is what a random access costs, in sorted ones.
+    """
+    c, cost = resolve(combine), cost or Cost()
+    p = Prefix(ranked(inputs), c)
+    known: list[tuple] = []
+    done = 0
+    while True:
+        last = min(done + h, p.longest + 1)
+        p.reach(min(max(last, 2 * k), p.longest))
+        # steps of this phase before its look-up, then the step with it
+        d = done + first_step(lambda s, base=done: _separated(p, [base + s] * p.m, k, known=known), last - done - 1, last - done) if last - done > 1 else last
+        if d == last and last <= p.longest:
+            state = p.state([last] * p.m, known)
+            part = state.where(~everywhere(p.m)).select("key", best(c, p.bottoms([last] * p.m)).alias("b"), *(f"g{i}" for i in range(p.m)))
+            lead = part.orderBy(F.col("b").desc(), "key").limit(1).collect()
+            if lead:
+                cost.random += sum(lead[0][f"g{i}"] is None for i in range(p.m))
+                own = p.rows.sparkSession.createDataFrame([(lead[0]["key"],)], p.rows.select("key").schema)
+                full = lookup(p.inputs, own, 1).first()
+                known.append((lead[0]["key"], [full[f"g{i}"] or 0 for i in range(p.m)]))
+            if not _separated(p, [last] * p.m, k, known=known):
+                done = last
+                continue
+        break
+    cost.depths = [min(d, n) for n in p.sizes]
+    bottoms = p.bottoms([d] * p.m)
+    state = _bounded(p, [d] * p.m, bottoms, known)
+    top = state.orderBy(*_order()).limit(k)
+    low = top.agg(F.min("worst")).first()[0]
+    # whoever may tie with the k-th is looked up, so that the order by score and key is exact
+    near = written(state.where(F.col("best") >= F.lit(low)).select("key"), "near")
+    if low <= c.value(bottoms):
+        return naive(p.inputs, k, c)
+    return finish(lookup(p.inputs, near, near.count()).select("key", worst(c, p.m).alias("score")), k)
 
 
 def properties(spark) -> DataFrame:
@@ -120,5 +291,3 @@ def properties(spark) -> DataFrame:
         ("range-graded", False, True, "key"), ("multi-way", False, False, "key"),
     ]
     return spark.createDataFrame(rows, "algorithm string, needs_random_access boolean, pipelined boolean, join_condition string")
-
-

@@ -173,7 +173,7 @@ def multiway(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum"
         report.cuts.append(cutoffs)
         if all(x is None for x in cutoffs):
             return naive(inputs, k, c, match)
-        state = bounds(inputs, cutoffs, c)
+        state = written(bounds(inputs, cutoffs, c).select("key", *(f"g{i}" for i in range(m)), "worst", "best"), "round")  # read twice: for the bound and for the candidates
         sure = state.where(everywhere(m)) if match == "inner" else state
         low = sure.select("worst").orderBy(F.col("worst").desc()).limit(k).agg(F.min("worst").alias("m"), F.count(F.lit(1)).alias("n")).first()
         threshold = c.value([0 if x is None else x for x in cutoffs])
@@ -193,17 +193,14 @@ def multiway(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum"
 def ranged(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum") -> DataFrame:
     """Top k as an operator without random access reports it: (rank_out, key, worst, best), ranges enclosing the score."""
     c, m = resolve(combine), len(inputs)
-    _, counts = grade_cuts(list(inputs), [1.0])
-    share = min(1.0, FIRST_FACTOR * k / max([*counts, 1]))
+    stats = statistics(inputs)
+    share = min(1.0, FIRST_FACTOR * k / stats.largest)
     while True:
-        if share >= 1.0:
-            cutoffs: list = [None] * m
-        else:
-            edges, _ = grade_cuts(list(inputs), [share])
-            cutoffs = [e[0] for e in edges]
-        state = bounds(inputs, cutoffs, c)
+        step = snapped(share)
+        cutoffs: list = [None] * m if step >= 1.0 else [e[step] for e in stats.edges]
+        state = written(bounds(inputs, cutoffs, c), "round")
         out = reportable(state, c.value([0 if x is None else x for x in cutoffs]), k)
-        if share >= 1.0 or out.count() >= k:
+        if step >= 1.0 or out.count() >= k:
             return out.select(F.col("pos").cast("bigint").alias("rank_out"), "key", "worst", "best")
         share *= GROWTH
 
@@ -211,9 +208,9 @@ def ranged(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum")
 def cutoff_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum", share: float = 0.1) -> DataFrame:
     """Top k as a filter on grades: keep objects above a cut-off in some input, and lower it until k of them beat all others."""
     c, m = resolve(combine), len(inputs)
+    stats = statistics(inputs)
     while share < 1.0:
-        edges, _ = grade_cuts(list(inputs), [share])
-        tau = [e[0] for e in edges]
+        tau = [e[snapped(share)] for e in stats.edges]
         keys = reduce(DataFrame.union, [x.where(F.col("grade") >= F.lit(t)).select("key") for x, t in zip(inputs, tau, strict=True)]).distinct()
         keys = written(keys, "kept")
         scored = lookup(inputs, keys, keys.count()).select("key", worst(c, m).alias("score"))

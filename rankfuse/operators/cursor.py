@@ -12,6 +12,7 @@ from __future__ import annotations
 
 import heapq
 import math
+from bisect import bisect_left, insort
 from collections.abc import Callable, Iterable, Sequence
 from dataclasses import dataclass
 from itertools import count
@@ -99,6 +100,12 @@ class RangeRankJoin:
         self._hopes: list = []  # heap of (-highest worst grade an object can have by what was read, key)
         self._hope: dict[object, float] = {}
         self._blockers: tuple = ()  # the two objects of the highest best grades at the last scan
+        # with a strict function and ranges that stay, objects met on the same sides keep their order,
+        # so heaps give the best of each kind and the buffer is never scanned
+        nested = isinstance(left, RangeRankJoin) or isinstance(right, RangeRankJoin)
+        self._kept = (combine or total()).strict and (ranges == "frozen" or (ranges == "live" and not nested))
+        self._by_worst: list[list] = [[], [], []]  # met left, right, on both sides
+        self._by_best: list[list] = [[], [], []]
 
     # -- knowledge -------------------------------------------------------
 
@@ -174,7 +181,12 @@ class RangeRankJoin:
         elif v[2 * side] is not None:
             raise ValueError(f"key {item.key!r} occurs twice in an input")
         v[2 * side], v[2 * side + 1] = item.worst, item.best
-        if item.key in self.waiting:
+        if item.key in self.waiting and self._kept:
+            kind = self._kind(v)
+            w, b = (v[0], v[1]) if kind == 0 else (v[2], v[3]) if kind == 1 else (self.t((v[0], v[2])), self.t((v[1], v[3])))
+            heapq.heappush(self._by_worst[kind], (-w, -b, item.key))
+            heapq.heappush(self._by_best[kind], (-b, item.key))
+        elif item.key in self.waiting:
             hope = self.t((self.floor if v[1] is None else v[1], self.floor if v[3] is None else v[3]))
             self._hope[item.key] = hope
             heapq.heappush(self._hopes, (-hope, item.key))
@@ -185,9 +197,52 @@ class RangeRankJoin:
             heapq.heappop(self._hopes)
         return not self._hopes or -self._hopes[0][0] < top or (strict and -self._hopes[0][0] == top)
 
+    @staticmethod
+    def _kind(v: list) -> int:
+        return 2 if None not in v else 0 if v[2] is None else 1
+
+    def _first(self, heap: list, kind: int, but=None):
+        """Key on top of a heap, entries of objects that moved on being dropped; ``but`` is passed over."""
+        put_back = None
+        while heap:
+            key = heap[0][-1]
+            if key not in self.waiting or self._kind(self.seen[key]) != kind:
+                heapq.heappop(heap)
+            elif key == but and put_back is None:
+                put_back = heapq.heappop(heap)
+            else:
+                break
+        found = heap[0][-1] if heap else None
+        if put_back is not None:
+            heapq.heappush(heap, put_back)
+        return found
+
+    def _from_heaps(self, done: bool) -> Item | None:
+        lb, rb = self._bottoms()
+        strict = self.ties == "canonical"
+        kinds = (0, 1, 2) if self.report == "any" or done else (2,)
+        ready = [k for i in kinds if (k := self._first(self._by_worst[i], i)) is not None]
+        if not ready:
+            return None
+        bounds = {k: self._bounds(k, self.seen[k], lb, rb) for k in ready}
+        o = min(ready, key=lambda k: (-bounds[k][0], -bounds[k][1], k))
+        w, b = bounds[o]
+        top = -math.inf if done else self.threshold()
+        if w < top or (strict and w == top and not done):
+            return None
+        for i in range(3):
+            k = self._first(self._by_best[i], i, o)
+            if k is not None:
+                other = self._bounds(k, self.seen[k], lb, rb)[1]
+                if other > w or (strict and other == w and k < o):
+                    return None
+        return Item(o, w, b, (self.reads[0], self.reads[1]))
+
     def _reportable(self) -> Item | None:
         if not self.waiting:
             return None
+        if self._kept:
+            return self._from_heaps(self.left.exhausted and self.right.exhausted)
         lb, rb = self._bottoms()
         done = self.left.exhausted and self.right.exhausted
         top = -math.inf if done else self.threshold()
@@ -252,15 +307,22 @@ class _Lazy:
 
     def __init__(self, source):
         self.source, self.rows = source, []
+        self.place: dict = {}  # where each key was read first
 
     def at(self, i: int) -> Item | None:
         while len(self.rows) <= i:
             item = self.source.next()
             if item is None:
                 return None
+            self.place.setdefault(item.key, len(self.rows))
             self.rows.append(item)
         return self.rows[i]
 
+    def after(self, i: int, key) -> int:
+        """The next place past i that may hold the key, other places read so far being passed over."""
+        q = self.place.get(key, -1)
+        return q if q > i else max(i + 1, len(self.rows))
+
     def best(self, i: int) -> float:
         """Bound for the item at place i, without reading; -inf if there is none."""
         if i < len(self.rows):
@@ -276,57 +338,74 @@ class _Lazy:
 class BestFirst:
     """Best-first search over combinations of m inputs under any join condition; scores are exact.
 
-    ``on(keys)`` judges a full or partial list of keys.  A state assigns the first
-    variables and has a place in the next input; the state with the highest bound
-    is expanded into the assignment of that place and the move to the next place.
-    More than ``max_states`` expansions, if given, end the search with SearchLimit.
+    ``on(keys)`` judges a full or partial list of keys (None where open).  A state has a
+    place in every input and says which inputs are assigned; the state with the
+    highest bound is expanded into the assignment of one open input's tuple and the
+    move to its next tuple.  ``next_var`` chooses that input: ``given`` takes the first open
+    one, ``read`` one whose tuple has been read already if there is any, ``deepest`` the one
+    read furthest.  On keys, which are unique in an input, a move passes over the tuples
+    read so far that have another key: these states would be taken up and put back one
+    by one without another effect.  More than ``max_states`` expansions, if given, end the search with
+    SearchLimit.
     """
 
-    def __init__(self, inputs: Sequence, on: Callable[[tuple], bool] | None = None, combine: Combine | None = None, tie: str = "complete_first", max_states: int | None = None):
+    def __init__(self, inputs: Sequence, on: Callable[[tuple], bool] | None = None, combine: Combine | None = None, tie: str = "complete_first", max_states: int | None = None, next_var: str = "given"):
         self.left_to_do = math.inf if max_states is None else max_states
         self.inputs = [_Lazy(x) for x in inputs]
-        self.on = on or (lambda keys: all(k == keys[0] for k in keys))
+        self.on = on or (lambda keys: len({k for k in keys if k is not None}) == 1)
+        self.same_key = on is None
         self.t = (combine or total()).value
         self.tie = {"complete_first": 1, "complete_last": -1}[tie]
+        self.next_var = next_var
         self.order = count()
         self.heap: list = []
         self.max_buffer = 0
+        self.expanded = 0
         self.exhausted = False
         self.last = math.inf
-        self._push((), 0)
-
-    def _push(self, chosen: tuple, place: int) -> None:
         m = len(self.inputs)
-        n = len(chosen)
-        grades = [self.inputs[v].rows[i].worst for v, i in enumerate(chosen)]
-        if n < m:
-            grades.append(self.inputs[n].best(place))
-            grades += [self.inputs[v].best(0) for v in range(n + 1, m)]
-            if -math.inf in grades:
-                return
+        self._push((0,) * m, (False,) * m)
+
+    def _push(self, places: tuple, assigned: tuple) -> None:
+        grades = [x.rows[i].worst if done else x.best(i) for x, i, done in zip(self.inputs, places, assigned, strict=True)]
+        if -math.inf in grades:
+            return
         upper = math.inf if math.inf in grades else self.t(tuple(grades))
-        keys = tuple(self.inputs[v].rows[i].key for v, i in enumerate(chosen)) if n == m else ()
-        heapq.heappush(self.heap, (-upper, -self.tie * n, keys if n == m else (), next(self.order), chosen, place))
+        keys = self._keys(places, assigned) if all(assigned) else ()
+        heapq.heappush(self.heap, (-upper, -self.tie * sum(assigned), keys, next(self.order), places, assigned))
         self.max_buffer = max(self.max_buffer, len(self.heap))
 
+    def _keys(self, places: tuple, assigned: tuple) -> tuple:
+        return tuple(x.rows[i].key if done else None for x, i, done in zip(self.inputs, places, assigned, strict=True))
+
+    def _choose(self, places: tuple, assigned: tuple) -> int:
+        open_ = [v for v, done in enumerate(assigned) if not done]
+        if self.next_var == "read":
+            return next((v for v in open_ if places[v] < len(self.inputs[v].rows)), open_[0])
+        if self.next_var == "deepest":
+            return max(open_, key=lambda v: (len(self.inputs[v].rows) - places[v], -v))
+        return open_[0]
+
     def next(self) -> Item | None:
-        m = len(self.inputs)
         while self.heap:
-            upper, _, keys, _, chosen, place = heapq.heappop(self.heap)
+            upper, _, keys, _, places, assigned = heapq.heappop(self.heap)
             self.left_to_do -= 1
+            self.expanded += 1
             if self.left_to_do < 0:
                 raise SearchLimit("too many states")
-            n = len(chosen)
-            if n == m:
+            if all(assigned):
                 self.last = -upper
                 return Item(keys, -upper, -upper)
-            item = self.inputs[n].at(place)
-            if item is None:
+            v = self._choose(places, assigned)
+            if self.inputs[v].at(places[v]) is None:
                 continue
-            names = tuple(self.inputs[v].rows[i].key for v, i in enumerate(chosen)) + (item.key,)
-            if n == 0 or self.on(names):
-                self._push((*chosen, place), 0)
-            self._push(chosen, place + 1)
+            now = (*assigned[:v], True, *assigned[v + 1 :])
+            if not any(assigned) or self.on(self._keys(places, now)):
+                self._push(places, now)
+            after = places[v] + 1
+            if self.same_key and any(assigned):
+                after = self.inputs[v].after(places[v], next(k for k in self._keys(places, assigned) if k is not None))
+            self._push((*places[:v], after, *places[v + 1 :]), assigned)
         self.exhausted = True
         return None
 
@@ -383,28 +462,52 @@ class MultiWay:
         self.inputs, self.t, self.ties, self.need = list(inputs), (combine or total()).value, ties, need
         self.known: dict[object, list] = {}
         self.max_buffer = 0
+        self._ready: list = []  # (-worst, key) of the objects that may be reported, in order
+        self._rival = None  # an object outside the k best that stood in the way at the last scan
 
-    def top(self, k: int) -> list[Item]:
+    def _worst(self, v: list) -> float:
+        return self.t(tuple(0 if g is None else g for g in v))
+
+    def _best(self, v: list, bottoms: Sequence[float]) -> float:
+        return self.t(tuple(b if g is None else g for g, b in zip(v, bottoms, strict=True)))
+
+    def _read(self) -> None:
         m = len(self.inputs)
+        for i, x in enumerate(self.inputs):
+            item = x.next()
+            if item:
+                v = self.known.setdefault(item.key, [None] * m)
+                if self.need == "any" and any(g is not None for g in v):
+                    del self._ready[bisect_left(self._ready, (-self._worst(v), item.key))]
+                v[i] = item.worst
+                if self.need == "any" or None not in v:
+                    insort(self._ready, (-self._worst(v), item.key))
+        self.max_buffer = max(self.max_buffer, len(self.known))
+
+    def top(self, k: int) -> list[Item]:
         while True:
-            for i, x in enumerate(self.inputs):
-                item = x.next()
-                if item:
-                    self.known.setdefault(item.key, [None] * m)[i] = item.worst
-            self.max_buffer = max(self.max_buffer, len(self.known))
+            self._read()
             bottoms = [x.bound() for x in self.inputs]
             done = all(x.exhausted for x in self.inputs)
-            ranges = {key: (self.t(tuple(0 if g is None else g for g in v)), self.t(tuple(b if g is None else g for g, b in zip(v, bottoms, strict=True)))) for key, v in self.known.items()}
+            theta = self.t(tuple(bottoms))
+            if not done:
+                if len(self._ready) < k:
+                    continue
+                low = -self._ready[k - 1][0]
+                if low < theta or (self.ties != "any" and low == theta):
+                    continue
+                v = self.known.get(self._rival)
+                if v is not None and self._best(v, bottoms) > low and (self._worst(v) < low or (self.need != "any" and None in v)):
+                    continue
+            ranges = {key: (self._worst(v), self._best(v, bottoms)) for key, v in self.known.items()}
             ready = [q for q, v in self.known.items() if self.need == "any" or done or None not in v]
             best = sorted(ready, key=lambda q: (-ranges[q][0], -ranges[q][1], q))[:k]
             if done:
                 return [Item(q, *ranges[q]) for q in best]
-            if len(best) < k:
-                continue
-            low = ranges[best[-1]][0]
             chosen = set(best)
-            others = max((b for q, (_, b) in ranges.items() if q not in chosen), default=-math.inf)
-            limit = max(others, self.t(tuple(bottoms)))
+            self._rival = max((q for q in ranges if q not in chosen), key=lambda q: ranges[q][1], default=None)
+            others = ranges[self._rival][1] if self._rival is not None else -math.inf
+            limit = max(others, theta)
             if low >= limit if self.ties == "any" else low > limit:
                 return [Item(q, *ranges[q]) for q in best]
 
@@ -423,12 +526,12 @@ def pipeline(inputs: Sequence, combine: Combine | None = None, p: int | str | Se
     return top
 
 
-def best_first_pipeline(inputs: Sequence, combine: Combine | None = None, tie: str = "complete_first", max_states: int | None = None) -> SameKey:
+def best_first_pipeline(inputs: Sequence, combine: Combine | None = None, tie: str = "complete_first", max_states: int | None = None, next_var: str = "given") -> SameKey:
     """Left-deep pipeline of binary best-first joins on the key."""
     c = combine or total()
     top = inputs[0]
     for i in range(len(inputs) - 1):
-        top = SameKey(BestFirst([top, inputs[i + 1]], combine=c.pair(i), tie=tie, max_states=max_states))
+        top = SameKey(BestFirst([top, inputs[i + 1]], combine=c.pair(i), tie=tie, max_states=max_states, next_var=next_var))
     return top
 
 

@@ -3,7 +3,8 @@
 from __future__ import annotations
 
 from dataclasses import replace
-from itertools import combinations
+from functools import reduce
+from itertools import combinations, permutations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -61,25 +62,42 @@ def flatten(node: Node) -> tuple[list[Scan], Combine, list[float], str] | None:
     return scans, node.combine, depths, node.match
 
 
-def correlation(a: DataFrame, b: DataFrame) -> float:
-    """Rank-grade correlation of two lists over their common keys."""
-    return a.select("key", F.col("grade").alias("x")).join(b.select("key", F.col("grade").alias("y")), "key").agg(F.corr("x", "y")).first()[0] or 0.0
+#: Keys that the order of inputs is judged on.
+SAMPLE_KEYS = 20_000
 
 
-def order_inputs(inputs: list[DataFrame], policy: str = "best_estimate", fraction: float = 1.0) -> list[int]:
-    """Order of a left-deep pipeline: most correlated pair first, then by correlation with it.
-
-    ``given`` keeps the order; ``fraction`` estimates on a sample of the first list's keys.
+def correlations(inputs: list[DataFrame], keys: int = SAMPLE_KEYS) -> dict[tuple[int, int], float]:
+    """Correlation of grades for every pair of lists, over a sample of keys chosen by their hash: one pass and one aggregate."""
+    m = len(inputs)
+    tagged = reduce(DataFrame.unionByName, [x.select("key", "grade", F.lit(i).alias("input")) for i, x in enumerate(inputs)])
+    n = inputs[0].count()
+    if n > keys:
+        tagged = tagged.where(F.pmod(F.xxhash64("key"), F.lit(1 << 20)) < F.lit(max(1, (keys << 20) // n)))
+    wide = tagged.groupBy("key").agg(*(F.max(F.when(F.col("input") == i, F.col("grade"))).alias(f"g{i}") for i in range(m)))
+    pairs = list(combinations(range(m), 2))
+    row = wide.agg(*(F.corr(f"g{i}", f"g{j}").alias(f"c{i}_{j}") for i, j in pairs)).first()
+    return {(i, j): (row[f"c{i}_{j}"] or 0.0) for i, j in pairs}
+
+
+def order_inputs(inputs: list[DataFrame], policy: str = "best_estimate") -> list[int]:
+    """Order of a left-deep pipeline.
+
+    ``given`` keeps it; ``best_estimate`` takes the most correlated pair first, then by
+    correlation with that; ``exhaustive`` weighs every order by the sum of each further list's best
+    correlation with those before it, later ones counting less.
     """
     m = len(inputs)
     if policy == "given" or m < 3:
         return list(range(m))
-    if fraction < 1.0:
-        keys = inputs[0].sample(fraction, 1).select("key")
-        inputs = [x.join(keys, "key", "left_semi") for x in inputs]
-    c = {pair: correlation(inputs[pair[0]], inputs[pair[1]]) for pair in combinations(range(m), 2)}
+    c = correlations(inputs)
+    of = lambda i, j: c[min(i, j), max(i, j)]
+    if policy == "exhaustive":
+        def worth(order: tuple[int, ...]) -> float:
+            return sum(max(of(i, j) for j in order[:n]) / n for n, i in enumerate(order) if n)
+
+        return list(max(permutations(range(m)), key=lambda o: (worth(o), [-i for i in o])))
     first = max(c, key=lambda pair: (c[pair], -pair[0], -pair[1]))
-    rest = sorted((i for i in range(m) if i not in first), key=lambda i: (-max(c[tuple(sorted((i, j)))] for j in first), i))
+    rest = sorted((i for i in range(m) if i not in first), key=lambda i: (-max(of(i, j) for j in first), i))
     return [*first, *rest]
 
 
@@ -118,4 +136,4 @@ def describe(node: Node, depth: int = 0) -> str:
     return f"{pad}{label}\n" + "".join(describe(c, depth + 1) for c in node.children)
 
 
-__all__ = ["choose", "correlation", "describe", "factors", "flatten", "leaves", "order_inputs", "push_select"]
+__all__ = ["choose", "correlations", "describe", "factors", "flatten", "leaves", "order_inputs", "push_select"]

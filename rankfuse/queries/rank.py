@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Sequence
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -36,14 +36,25 @@ def lists(spark, sf_dir, family, which, norm=True, where="") -> list[DataFrame]:
     return [stored(spark, sf_dir, family, i, norm, where) for i in ([*range(1, which + 1)] if isinstance(which, int) else which)]
 
 
+def indexed(spark: SparkSession, sf_dir: str, family: str, which, norm: bool = True) -> list[DataFrame]:
+    """Lists with their ranks (key, grade, rank), in order of rank: what sorted access needs; written once per application."""
+    out = []
+    for i in [*range(1, which + 1)] if isinstance(which, int) else which:
+        key = (spark.sparkContext.applicationId, sf_dir, family, i, norm, "ranked")
+        if key not in _kept:
+            _kept[key] = written(with_rank(stored(spark, sf_dir, family, i, norm)).repartitionByRange(8, "rank").sortWithinPartitions("rank"), f"{family}-{i}-ranked")
+        out.append(_kept[key])
+    return out
+
+
 def add(name: str, query: Query, sql: str | None = None) -> None:
     QUERIES[name] = query
     if sql:
         SQL[name] = " ".join(sql.split()) if "\n" in sql else sql
 
 
-def topk(name: str, family: str, which, run: Callable[[list[DataFrame]], DataFrame], k: int = K, norm: bool = True, where: str = "", **sql) -> None:
-    add(name, lambda s, d: run(lists(s, d, family, which, norm, where)), G.family_sql(family, which, k, norm=norm, where=where, **sql))
+def topk(name: str, family: str, which, run: Callable[[list[DataFrame]], DataFrame], k: int = K, norm: bool = True, where: str = "", source: Callable = None, **sql) -> None:
+    add(name, lambda s, d: run(source(s, d, family, which, norm) if source else lists(s, d, family, which, norm, where)), G.family_sql(family, which, k, norm=norm, where=where, **sql))
 
 
 # range-graded rank join ---------------------------------------------------
@@ -69,21 +80,6 @@ topk("rgj_pages_m3", "page", 3, lambda x: api.rank_pipeline(x, p=2).stop_after(K
 topk("rgj_conversations_m3", "conversation", 3, lambda x: api.rank_pipeline(x, p=2).stop_after(K))
 topk("rgj_doc_keywords_m3", "keyword", 3, lambda x: api.rank_pipeline(x, match="inner").stop_after(K), norm=False, match="inner")
 topk("rgj_outer_missing_doc", "keyword", 3, lambda x: api.rank_pipeline(x).stop_after(K), norm=False)
-_HOUR = "ts < (SELECT min(ts) + INTERVAL 1 DAY FROM events)"
-
-
-def _first_day(spark: SparkSession, sf_dir: str) -> list[DataFrame]:
-    events = G.table(spark, sf_dir, "events")
-    first = events.agg(F.min("ts").alias("t0"))
-    day = events.crossJoin(F.broadcast(first)).where(F.expr("ts < t0 + INTERVAL 1 DAY"))
-    return [day.where(F.col("event_type") == e).groupBy(F.col("user_id").alias("key")).agg(F.sum(F.round(F.abs("value") * 100).cast("bigint")).alias("grade")) for e in ("purchase", "view", "click")]
-
-
-_DAY_SQL = [G.list_sql("user", i, False, _HOUR) for i in (2, 3, 4)]
-add("rgj_inner_missing_user", lambda s, d: api.rank_pipeline(_first_day(s, d), match="inner", strategy="rounds").stop_after(K), G.topk_sql(_DAY_SQL, K, match="inner"))
-add("rgj_outer_missing_user", lambda s, d: api.rank_pipeline(_first_day(s, d), strategy="rounds").stop_after(K), G.topk_sql(_DAY_SQL, K))
-
-
 def _user_days(spark: SparkSession, sf_dir: str) -> list[DataFrame]:
     """Grades of each user and day (days since 1970 below 100,000) over all events."""
     events = G.table(spark, sf_dir, "events")
@@ -92,8 +88,8 @@ def _user_days(spark: SparkSession, sf_dir: str) -> list[DataFrame]:
 
 
 _USER_DAY_SQL = [f"SELECT CAST(user_id * 100000 + (CAST(ts AS DATE) - DATE '1970-01-01') AS BIGINT) AS key, CAST(sum(CAST(round(abs(value) * 100) AS BIGINT)) AS BIGINT) AS grade FROM events WHERE event_type = '{e}' GROUP BY 1" for e in ("purchase", "view", "click")]
-add("rgj_inner_missing_user_day", lambda s, d: api.rank_pipeline(_user_days(s, d), match="inner", strategy="rounds").stop_after(K), G.topk_sql(_USER_DAY_SQL, K, match="inner"))
-add("rgj_outer_missing_user_day", lambda s, d: api.rank_pipeline(_user_days(s, d), strategy="rounds").stop_after(K), G.topk_sql(_USER_DAY_SQL, K))
+add("rgj_inner_missing_user", lambda s, d: api.rank_pipeline(_user_days(s, d), match="inner", strategy="rounds").stop_after(K), G.topk_sql(_USER_DAY_SQL, K, match="inner"))
+add("rgj_outer_missing_user", lambda s, d: api.rank_pipeline(_user_days(s, d), strategy="rounds").stop_after(K), G.topk_sql(_USER_DAY_SQL, K))
 
 
 def _batches(x: list[DataFrame]) -> DataFrame:
@@ -104,8 +100,27 @@ def _batches(x: list[DataFrame]) -> DataFrame:
     return out
 
 
-topk("rgj_next_batch_part", "part", 3, _batches)
-topk("rgj_frozen_exact_fallback_part", "part", 3, lambda x: _cursor_answers(x, K, ranges="exact"))
+topk("rgj_next_batch_part", "part", 3, _batches, source=indexed)
+# the incremental operators of the plan as it is written: a state per join, ranges handed on
+for _n, _how in {"frozen": {}, "live": {"ranges": "live"}, "exact": {"ranges": "exact"}, "complete": {"report": "complete"}, "worst_bottoms": {"bottom": "worst"}}.items():
+    topk(f"rgj_literal_{_n}_part", "part", 3, lambda x, h=_how: api.rank_pipeline(x, p=2, literal=True, **h).next_batch(K), source=indexed)
+topk("rgj_literal_bushy_m4_part", "part", 4, lambda x: api.range_rank_join(api.range_rank_join(x[0], x[1]), api.range_rank_join(x[2], x[3]), literal=True).next_batch(K), source=indexed)
+topk("rgj_literal_inner_doc_keywords", "keyword", 3, lambda x: api.rank_pipeline(x, match="inner", literal=True).next_batch(K), norm=False, match="inner", source=indexed)
+# so many answers that frozen ranges overlap when the lists end: the rest is resolved by random access
+topk("rgj_frozen_exact_fallback", "supplier", 3, lambda x: api.rank_pipeline(x, literal=True, ranges="frozen").next_batch(10**6), k=10**6, source=indexed)
+
+
+def _edges(s, d):
+    """Objects over each edge of the pipeline, lowest join first, and leaf accesses, for p = 1, 2, 3 on top, all in table steps of 8."""
+    rows = []
+    for p in (1, 2, 3):
+        stream = api.rank_pipeline(indexed(s, d, "part", 3), p=[1, p], literal=True, ties="any", step=8, growth=0).open()
+        stream.take(K)
+        rows.append((p, stream.edges(), sum(stream.accesses()), stream.rounds))
+    return s.createDataFrame(rows, "p int, edges array<int>, accesses int, rounds int")
+
+
+QUERIES["rgj_literal_edges_part"] = _edges  # tests hold it against the row-at-a-time operators
 topk("rgj_cursor_live_part", "part", 3, lambda x: _cursor_answers(x, K, ranges="live", p=2))
 
 
@@ -185,47 +200,40 @@ def _pruned_nn(s, d):
 add("nn_pruned_feature1", _pruned_nn, f"SELECT row_number() OVER (ORDER BY grade DESC, key) AS rank_out, key, grade AS score FROM ({G.feature_sql(1)}) ORDER BY grade DESC, key LIMIT {K}")
 
 
-def _batch(s, d):
-    """Ten queries at once: one job scores all, a window keeps each query's best."""
-    from ..sources.nn import query_batch
-
-    return query_batch(G.table(s, d, "embeddings"), "vec_id", "embedding", [0, 1, 2, 3, 4, 5, 6, 7, 8, 9], [(0, 32), (32, 48), (48, 57)], K)
-
-
 def _batch_all(s, d):
-    """Every row is a query; emb_q_batch shows the form for a few."""
+    """Every row is a query: blocks of queries against blocks of rows."""
     from ..sources.nn import all_neighbours
 
     return all_neighbours(G.table(s, d, "embeddings"), "vec_id", "embedding", [(0, 32), (32, 48), (48, 57)], K)
 
 
-def _batch_sql(where: str = "WHERE vec_id < 10") -> str:
+def _batch_sql() -> str:
     terms = []
     for a, b in ((0, 32), (32, 48), (48, 57)):
         pair = f"list_zip(CAST(e.embedding[{a + 1}:{b}] AS DOUBLE[]), CAST(q.embedding[{a + 1}:{b}] AS DOUBLE[]))"
         total = f"list_reduce(list_prepend(0.0::DOUBLE, list_transform({pair}, lambda p: (p[1] - p[2]) * (p[1] - p[2]))), lambda x, y: x + y)"
         terms.append(f"CAST(floor(1000000.0 / (1.0 + sqrt({total})) + 0.5) AS BIGINT)")
-    inner = f"SELECT q.vec_id AS query_id, e.vec_id AS key, {' + '.join(terms)} AS score FROM embeddings e, (SELECT vec_id, embedding FROM embeddings {where}) q"
+    inner = f"SELECT q.vec_id AS query_id, e.vec_id AS key, {' + '.join(terms)} AS score FROM embeddings e, embeddings q"
     return f"SELECT query_id, rank_out, key, score FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, key) AS rank_out FROM ({inner})) WHERE rank_out <= {K}"
 
 
-add("emb_q_batch", _batch, _batch_sql())
-add("emb_q_batch_all", _batch_all, _batch_sql(""))
+add("emb_q_batch", _batch_all, _batch_sql())
 
 # baselines ----------------------------------------------------------------
 for _name, _run in {
     "mw": lambda x: api.multiway_rank_join(x, K),
     "naive": lambda x: bulk.naive(x, K),
-    "nra": lambda x: baselines.nra_topk(x, K),
+    "cutoff": lambda x: baselines.cutoff_topk(x, K),
+}.items():
+    topk(f"{_name}_part_k20", "part", 3, _run)
+for _name, _run in {
     "ta": lambda x: baselines.ta_topk(x, K),
     "fa": lambda x: baselines.fa_topk(x, K),
     "ca": lambda x: baselines.ca_topk(x, K),
-    "sc": lambda x: baselines.stream_combine_topk(x, K),
     "multistep": lambda x: baselines.multistep_topk(x, K),
     "quick_combine": lambda x: baselines.quick_combine_topk(x, K),
-    "cutoff": lambda x: baselines.cutoff_topk(x, K),
 }.items():
-    topk(f"{_name}_part_k20", "part", 3, _run)
+    topk(f"{_name}_part_k20", "part", 3, _run, source=indexed)
 topk("mw_customer_k20", "customer", 3, lambda x: api.multiway_rank_join(x, K))
 add("algorithm_properties", lambda s, d: baselines.properties(s), """SELECT * FROM (VALUES ('FA', true, false, 'key'), ('TA', true, false, 'key'), ('multi-step', true, false, 'key'), ('quick-combine', true, false, 'key'),
     ('stream-combine', false, true, 'key'), ('NRA', false, false, 'key'), ('best-first', false, true, 'general'), ('range-graded', false, true, 'key'), ('multi-way', false, false, 'key'))
@@ -306,7 +314,7 @@ def _jstar_col(s, d):
     o, li = _orders_lineitem(s, d)
     o = o.join(G.table(s, d, "orders").select(F.col("o_orderkey").alias("ok"), "o_custkey"), F.col("o_orderkey") == F.col("ok")).drop("ok")
     c = G.table(s, d, "customer").select("c_custkey", (_cents("c_acctbal") + 100000).alias("c_grade"))
-    return best_first_join([c, o, li], ["c_grade", "o_grade", "l_grade"], [["c_custkey"], ["o_orderkey"], _LK], [F.col("c_custkey") == F.col("o_custkey"), F.col("o_orderkey") == F.col("l_orderkey")], K, bands=6)
+    return best_first_join([c, o, li], ["c_grade", "o_grade", "l_grade"], [["c_custkey"], ["o_orderkey"], _LK], [F.col("c_custkey") == F.col("o_custkey"), F.col("o_orderkey") == F.col("l_orderkey")], K)
 
 
 add("jstar_three_way_col", _jstar_col, _top_sql(f"(SELECT c_custkey, {_C.format('c_acctbal')} + 100000 AS c_grade FROM customer) JOIN ({_OL}) ON c_custkey = o_custkey JOIN ({_LI}) ON o_orderkey = l_orderkey", ["c_custkey", "o_orderkey", *_LK], "c_grade + o_grade + l_grade"))
@@ -342,7 +350,7 @@ def _jstar_part(m):
     def run(s, d):
         x = [df.select(F.col("key").alias(f"key_{i}"), F.col("grade").alias(f"grade_{i}")) for i, df in enumerate(lists(s, d, "part", m))]
         on = [F.col("key_0") == F.col(f"key_{i}") for i in range(1, m)]
-        out = best_first_join(x, [f"grade_{i}" for i in range(m)], [["key_0"], *[[]] * (m - 1)], on, K, bands=16 if m == 2 else 6)
+        out = best_first_join(x, [f"grade_{i}" for i in range(m)], [["key_0"], *[[]] * (m - 1)], on, K)
         return out.select("rank_out", F.col("key_0").alias("key"), "score")
 
     return run
@@ -353,9 +361,6 @@ add("jstar_pipeline_m3_part", _jstar_part(3), G.family_sql("part", 3, K, match="
 topk("jstar_cursor_pipeline_part", "part", 3, lambda x: traced.over_lists(x, lambda src: [(j, i.key, int(i.worst)) for j, i in enumerate(C.stop_after(C.best_first_pipeline(src, tie="complete_last"), K), 1)], "rank_out bigint, key bigint, score bigint"), match="inner")
 
 # counts: the cursor against window queries over a grid of depths ------------
-_GRID = 256
-
-
 def _ranked_sql(i: int, family: str = "part") -> str:
     return f"SELECT key, grade, row_number() OVER (ORDER BY grade DESC, key) AS r FROM ({G.list_sql(family, i)})"
 
@@ -366,13 +371,13 @@ def _grid_sql(m: int, p: int = 1) -> str:
     names = [f"l{i}" for i in range(m)]
     ctes = ", ".join(f"{n} AS MATERIALIZED ({_ranked_sql(i + 1)})" for i, n in enumerate(names))
     bottoms = ", ".join(f"(SELECT grade FROM {n} WHERE r = least(d * {f}, (SELECT max(r) FROM {n}))) AS x{i}" for i, (n, f) in enumerate(zip(names, factor, strict=True)))
-    keys = " UNION ".join(f"SELECT key FROM {n} WHERE r <= {_GRID * f}" for n, f in zip(names, factor, strict=True))
+    keys = " UNION ".join(f"SELECT key FROM {n}" for n in names)
     joins = " ".join(f"LEFT JOIN {n} ON {n}.key = k.key AND {n}.r <= d * {f}" for n, f in zip(names, factor, strict=True))
     w = " + ".join(f"coalesce({n}.grade, 0)" for n in names)
     b = " + ".join(f"coalesce({n}.grade, x{i})" for i, n in enumerate(names))
     seen = " + ".join(f"CASE WHEN {n}.key IS NULL THEN 0 ELSE 1 END" for n in names)
     theta = " + ".join(f"x{i}" for i in range(m))
-    return f"WITH {ctes}, grid AS (SELECT d, {bottoms} FROM range(1, {_GRID + 1}) t(d)), keys AS ({keys}), state AS (SELECT d, k.key, {w} AS w, {b} AS b, {seen} AS seen, {theta} AS theta FROM grid, keys k {joins} WHERE {seen} > 0)"
+    return f"WITH {ctes}, grid AS (SELECT d, {bottoms} FROM (SELECT r AS d FROM l0)), keys AS ({keys}), state AS (SELECT d, k.key, {w} AS w, {b} AS b, {seen} AS seen, {theta} AS theta FROM grid, keys k {joins} WHERE {seen} > 0)"
 
 
 def _trace_binary(p: int):
@@ -410,32 +415,17 @@ _NRA = _grid_sql(3) + f""", ordered AS (SELECT *, row_number() OVER (PARTITION B
     WHERE n = {K} AND mk >= greatest(coalesce(rest, theta), theta)) SELECT min(d) AS depth FROM stop"""
 add("trace_nra_depth_k20", _depth_query("multiway"), _NRA.format("true"))
 add("trace_sc_depth_k20", _depth_query("complete"), _NRA.format("seen = 3"))
+_AT_STOP = "SELECT row_number() OVER (ORDER BY w DESC, b DESC, key) AS rank_out, key, {} depth FROM ordered, (SELECT min(d) AS depth FROM stop) WHERE d = depth AND pos <= {}"
+add("nra_part_k20", lambda s, d: baselines.nra_topk(indexed(s, d, "part", 3), K), _NRA.format("true").replace("SELECT min(d) AS depth FROM stop", _AT_STOP.format("w AS worst, b AS best,", K)))
+add("sc_part_k20", lambda s, d: baselines.stream_combine_topk(indexed(s, d, "part", 3), K), _NRA.format("seen = 3").replace("SELECT min(d) AS depth FROM stop", _AT_STOP.format("w AS score,", K)))
 _THREE = ", ".join(f"l{i} AS ({_ranked_sql(i + 1)})" for i in range(3))
 add("trace_fa_depth_k20", _depth_query("fa"), f"WITH {_THREE}, a AS (SELECT key, r FROM l0 UNION ALL SELECT key, r FROM l1 UNION ALL SELECT key, r FROM l2), f AS (SELECT key, max(r) AS deepest, count(*) AS n FROM a GROUP BY key) SELECT max(deepest) AS depth FROM (SELECT deepest FROM f WHERE n = 3 ORDER BY deepest LIMIT {K})")
 add("trace_ta_depth_k20", _depth_query("ta"), f"""WITH {_THREE}, s AS ({G.score_sql([G.list_sql('part', i) for i in (1, 2, 3)])}), a AS (SELECT key, min(r) AS first FROM (SELECT key, r FROM l0 UNION ALL SELECT key, r FROM l1 UNION ALL SELECT key, r FROM l2) GROUP BY key),
-    b AS (SELECT l0.r AS d, l0.grade + l1.grade + l2.grade AS theta FROM l0 JOIN l1 ON l1.r = l0.r JOIN l2 ON l2.r = l0.r WHERE l0.r <= {_GRID}),
+    b AS (SELECT l0.r AS d, l0.grade + l1.grade + l2.grade AS theta FROM l0 JOIN l1 ON l1.r = l0.r JOIN l2 ON l2.r = l0.r ),
     k AS (SELECT d, theta, (SELECT score FROM s JOIN a USING (key) WHERE first <= d ORDER BY score DESC LIMIT 1 OFFSET {K - 1}) AS kth FROM b) SELECT min(d) AS depth FROM k WHERE kth >= theta""")
 
 
 def _buffer_by_depth(s, d):
-    def walk(sources):
-        seen: set = set()
-        out = []
-        for depth in range(1, 65):
-            for x in sources:
-                item = x.next()
-                if item:
-                    seen.add(item.key)
-            out.append((depth, len(seen)))
-        return out
-
-    return traced.over_lists(lists(s, d, "part", 3), walk, "depth bigint, met bigint")
-
-
-add("trace_nra_buffer_by_depth", _buffer_by_depth, f"WITH {_THREE}, a AS (SELECT key, min(r) AS first FROM (SELECT key, r FROM l0 UNION ALL SELECT key, r FROM l1 UNION ALL SELECT key, r FROM l2) GROUP BY key) SELECT d AS depth, (SELECT count(*) FROM a WHERE first <= d) AS met FROM range(1, 65) t(d)")
-
-
-def _buffer_to_end(s, d):
     def walk(sources):
         seen: set = set()
         out = []
@@ -447,7 +437,7 @@ def _buffer_to_end(s, d):
     return traced.over_lists(lists(s, d, "part", 3), walk, "depth bigint, met bigint")
 
 
-add("trace_nra_buffer_to_end", _buffer_to_end, f"""WITH {_THREE}, a AS (SELECT key, r FROM l0 UNION ALL SELECT key, r FROM l1 UNION ALL SELECT key, r FROM l2),
+add("trace_nra_buffer_by_depth", _buffer_by_depth, f"""WITH {_THREE}, a AS (SELECT key, r FROM l0 UNION ALL SELECT key, r FROM l1 UNION ALL SELECT key, r FROM l2),
     f AS (SELECT first, count(*) AS n FROM (SELECT min(r) AS first FROM a GROUP BY key) GROUP BY first)
     SELECT r AS depth, CAST(sum(coalesce(n, 0)) OVER (ORDER BY r) AS BIGINT) AS met FROM (SELECT DISTINCT r FROM a) LEFT JOIN f ON first = r""")
 
@@ -519,16 +509,114 @@ def _study(family: str, m: int, cases: list[tuple]) -> Query:
     return lambda s, d: traced.over_lists(lists(s, d, family, m), walk, _COUNTS)
 
 
-_LIVE, _LIMIT = {"ranges": "live", "ties": "any"}, {"max_states": 50_000}
+_FROZEN = {"ranges": "frozen", "ties": "any"}
 _KS = (5, 10, 20, 40, 60, 80, 100)
-QUERIES["exp_e0_plans"] = _study("part", 3, [(n, op, (0, 1, 2), k, p, how) for k in (5, 20, 50) for n, op, p, how in (("p=1", "range", 1, _LIVE), ("p=3 on top", "range", [1, 3], _LIVE), ("multi-way", "multiway", 1, {}))])
-QUERIES["exp_e1_operators_by_k"] = _study("part", 3, [(op, op, (0, 1, 2), k, p, how) for k in _KS for op, p, how in (("range", 2, _LIVE), ("best_first_pipeline", 1, _LIMIT), ("multiway", 1, {}))])
-QUERIES["exp_e2_operators_by_m"] = _study("part", 6, [(op, op, tuple(range(m)), 20, p, how) for m in range(2, 5) for op, p, how in (("range", 2, _LIVE), ("best_first_pipeline", 1, _LIMIT), ("multiway", 1, {}))])
-QUERIES["exp_e3_p_sweep"] = _study("part", 3, [(f"p={p}", "range", (0, 1, 2), k, [1, p], _LIVE) for k in _KS for p in (1, 2, 3, 4)])
-QUERIES["exp_e4_p_by_m"] = _study("part", 6, [(f"p={p}", "range", tuple(range(m)), 20, p, _LIVE) for m in range(2, 5) for p in (1, 2, "by_stage")])
+_FAMILIES = (("part", 3), ("customer", 3), ("feature", 3))
+
+
+def _union(parts: list[Query]) -> Query:
+    def run(s, d):
+        out = None
+        for label, q in parts:
+            part = q(s, d).withColumn("lists", F.lit(label))
+            out = part if out is None else out.unionByName(part)
+        return out
+
+    return run
+
+
+_E0 = [(n, op, (0, 1, 2), k, p, how) for k in (5, 20, 50) for n, op, p, how in (("p=1", "range", 1, _FROZEN), ("p=3 on top", "range", [1, 3], _FROZEN), ("multi-way", "multiway", 1, {}))]
+_E1 = [(op, op, (0, 1, 2), k, p, how) for k in _KS for op, p, how in (("range", 2, _FROZEN), ("best_first_pipeline", 1, {}), ("multiway", 1, {}))]
+_E3 = [(f"p={p}", "range", (0, 1, 2), k, [1, p], _FROZEN) for k in _KS for p in (1, 2, 3, 4)]
+
+
+def _e2(top: int) -> list[tuple]:
+    return [(op, op, tuple(range(m)), 20, p, how) for m in range(2, top + 1) for op, p, how in (("range", 2, _FROZEN), ("best_first_pipeline", 1, {}), ("multiway", 1, {}))]
+
+
+def _pipeline_sql(plans: dict[str, list[int]], ks: Sequence[int]) -> str:
+    """Rows (plan, k, accesses, edges) of frozen pipelines over three lists, from the states at all depths.
+
+    A level is a table of the objects a join reports: place, key, range at that time
+    and the depths at which it is reported; the lists are read p times as deep on the right.
+    """
+    ctes = [f"l{i} AS MATERIALIZED ({_ranked_sql(i + 1)})" for i in range(3)]
+    ctes.append("c AS MATERIALIZED (SELECT r AS rk, key, grade AS w, grade AS b FROM l0)")
+
+    def level(name: str, left: str, right: str, p: int) -> None:
+        ctes.extend([
+            f"{name}_lb AS (SELECT rk, min(b) OVER (ORDER BY rk) AS lb FROM {left})",
+            f"{name}_g AS (SELECT d, coalesce(lb, 0) AS lb, coalesce(grade, 0) AS rb FROM (SELECT r AS d FROM l0) LEFT JOIN {name}_lb ON rk = d LEFT JOIN {right} ON r = d * {p})",
+            f"{name}_o AS (SELECT key, rk, w, b, r, grade FROM {left} FULL JOIN {right} USING (key))",
+            f"{name}_s AS (SELECT d, key, CASE WHEN rk <= d THEN w ELSE 0 END + CASE WHEN r <= d * {p} THEN grade ELSE 0 END AS w, CASE WHEN rk <= d THEN b ELSE lb END + CASE WHEN r <= d * {p} THEN grade ELSE rb END AS b, lb + rb AS theta FROM {name}_g, {name}_o WHERE rk <= d OR r <= d * {p})",
+            f"{name}_n AS (SELECT *, row_number() OVER (PARTITION BY d ORDER BY w DESC, b DESC, key) AS pos, max(b) OVER (PARTITION BY d ORDER BY w DESC, b DESC, key ROWS BETWEEN 1 FOLLOWING AND UNBOUNDED FOLLOWING) AS later FROM {name}_s)",
+            f"{name}_k AS (SELECT d, key, w, b, min(CASE WHEN w >= greatest(coalesce(later, theta), theta) THEN 1 ELSE 0 END) OVER (PARTITION BY d ORDER BY pos) AS ok FROM {name}_n)",
+            f"{name} AS MATERIALIZED (SELECT row_number() OVER (ORDER BY d, w DESC, b DESC, key) AS rk, * FROM (SELECT key, min(d) AS d, arg_min(w, d) AS w, arg_min(b, d) AS b FROM {name}_k WHERE ok = 1 GROUP BY key))",
+        ])
+
+    level("j", "c", "l1", 1)
+    tops = []
+    for n, (plan, factors) in enumerate(plans.items()):
+        level(f"t{n}", "j", "l2", factors[1])
+        tops += [f"SELECT '{plan}' AS plan, {k} AS k, 2 * j.d + {factors[1]} * t.d AS accesses, 2 * j.d + {1 + factors[1]} * t.d AS edges FROM t{n} t JOIN j ON j.rk = t.d WHERE t.rk = {k}" for k in ks]
+    return f"WITH {', '.join(ctes)} " + " UNION ALL ".join(tops)
+
+
+def _edge_study(cases: list[tuple]) -> Query:
+    def walk(sources):
+        rows = [x.rows for x in sources]
+        out = []
+        for label, op, which, k, p, how in cases:
+            r = traced.measure(op, k, p, **how)([C.Source(rows[i]) for i in which])[0]
+            out.append((label, k, r[4], sum(r[9]) if r[9] else r[4]))
+        return out
+
+    return lambda s, d: traced.over_lists(lists(s, d, "part", 3), walk, "plan string, k int, accesses bigint, edges bigint")
+
+
+_MW = " UNION ALL ".join(f"SELECT 'multi-way' AS plan, {k} AS k, 3 * depth AS accesses, 3 * depth AS edges FROM ({_NRA.format('true').replace(f'pos <= {K}', f'pos <= {k}').replace(f'o.pos > {K}', f'o.pos > {k}').replace(f'n = {K}', f'n = {k}')})" for k in (5, 20, 50))
+add("exp_e0_plans", _edge_study(_E0), f"SELECT * FROM ({_pipeline_sql({'p=1': [1, 1], 'p=3 on top': [1, 3]}, (5, 20, 50))}) UNION ALL {_MW}")
+add("exp_e3_p_sweep", _edge_study(_E3), _pipeline_sql({f"p={p}": [1, p] for p in (1, 2, 3, 4)}, _KS))
+QUERIES["exp_e0_plans_buffers"] = _union([(f, _study(f, m, _E0)) for f, m in (("part", 3), ("feature", 3))])
+QUERIES["exp_e1_operators_by_k"] = _union([(f, _study(f, m, _E1)) for f, m in _FAMILIES])
+QUERIES["exp_e2_operators_by_m"] = _union([(f, _study(f, m, _e2(m))) for f, m in (("part", 6), ("customer", 6), ("user", 5), ("feature", 6))])
+QUERIES["exp_e3_p_sweep_buffers"] = _union([(f, _study(f, m, _E3)) for f, m in (("part", 3), ("customer", 3))])
+QUERIES["exp_e4_p_by_m"] = _union([(f, _study(f, 6, [(f"p={p}", "range", tuple(range(m)), 20, p, _FROZEN) for m in range(2, 7) for p in (1, 2, "by_stage")])) for f in ("part", "customer")])
 _PAIRS = [(a, b, *(i for i in range(4) if i not in (a, b))) for a in range(4) for b in range(a + 1, 4)]
-QUERIES["exp_e5_orders"] = _study("part", 4, [("".join(str(i + 1) for i in o), "range", o, 20, 2, _LIVE) for o in _PAIRS])
-QUERIES["exp_e6_orders_best_first"] = _study("part", 4, [("".join(str(i + 1) for i in o), "best_first_pipeline", o, 20, 1, _LIMIT) for o in _PAIRS])
+QUERIES["exp_e5_orders"] = _study("part", 4, [("".join(str(i + 1) for i in o), "range", o, 20, 2, _FROZEN) for o in _PAIRS])
+QUERIES["exp_e6_orders_best_first"] = _study("part", 4, [("".join(str(i + 1) for i in o), "best_first_pipeline", o, 20, 1, {}) for o in _PAIRS])
+
+
+def _measures(s, d):
+    """What local ranking costs (leaf accesses over those of the multi-way join), how input orders spread (most over fewest accesses), for both pipelined operators."""
+    orders = exp("exp_e5_orders", s, d).withColumn("op", F.lit("range")).unionByName(exp("exp_e6_orders_best_first", s, d).withColumn("op", F.lit("best_first")))
+    spread = orders.groupBy("op").agg((F.max("accesses") / F.min("accesses")).alias("value")).select(F.concat(F.lit("order spread, "), "op").alias("measure"), "value")
+    plans = exp("exp_e0_plans", s, d)
+    mw = plans.where("plan = 'multi-way'").select("k", F.col("accesses").alias("least"))
+    local = plans.where("plan <> 'multi-way'").join(F.broadcast(mw), "k").select(F.concat_ws(", ", F.lit("local ranking"), "plan", F.concat(F.lit("k="), "k")).alias("measure"), (F.col("edges") / F.col("least")).alias("value"))  # a row per k
+    return spread.unionByName(local)
+
+
+def exp(name: str, s, d) -> DataFrame:
+    return QUERIES[name](s, d)
+
+
+QUERIES["exp_measures_overhead_and_spread"] = _measures
+
+
+def _estimates(s, d):
+    """Estimated share of the lists that a multi-way join reads, and the share it does read."""
+    rows = []
+    for family, m in (("part", 3), ("customer", 3), ("feature", 3)):
+        x = indexed(s, d, family, m)
+        cost = baselines.Cost()
+        baselines.nra_topk(x, K, cost=cost)
+        n = bulk.statistics(x).largest
+        rows.append((family, m, float(bulk.estimate_depth(x, K)), max(cost.depths) / n))
+    return s.createDataFrame(rows, "lists string, m int, estimated double, read double")
+
+
+QUERIES["depth_estimate"] = _estimates
 
 
 def _depths(s, d):

@@ -301,7 +301,7 @@ def _(s, d):
 @op("lookup", f"SELECT key, grade AS g0 FROM ({_PRICE}) WHERE key IN (SELECT p_partkey FROM part WHERE p_size = 7)")
 def _(s, d):
     keys = T(s, d, "part").where("p_size = 7").select(F.col("p_partkey").alias("key"))
-    return bulk.lookup([_price(s, d)], keys, 0)
+    return bulk.lookup([_price(s, d)], keys, keys.count())
 
 
 _CUT = (700000, 400000)

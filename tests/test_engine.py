@@ -55,7 +55,7 @@ def test_batches_filters_and_views(spark):
     x = lists(spark, 3, seed=4)
     frame = api.rank_pipeline(x)
     parts = [frame.next_batch(5).collect() for _ in range(4)]
-    assert [r for p in parts for r in p] == bulk.naive(x, 20).collect()
+    assert [tuple(r) for p in parts for r in sorted(p)] == [tuple(r) for r in bulk.naive(x, 20).collect()]
     odd = frame.filter("key % 2 = 1").stop_after(7)
     assert check_exact(odd, bulk.naive([i.where("key % 2 = 1") for i in x], 7))
     some = spark.range(0, 100).select(F.col("id").alias("anything"))
@@ -124,7 +124,7 @@ def test_best_first_bulk_equals_plain_join(spark):
         report: dict = {}
         got = best_first_join([a, b], ["ga", "gb"], [["ka"], ["kb"]], on, 11, report=report)
         assert got.collect() == plain_join_topk([a, b], ["ga", "gb"], [["ka"], ["kb"]], on, 11).collect()
-        assert report["cells"] <= report["of"]
+        assert report["cells"] <= report["listed"]
     never = best_first_join([a, b], ["ga", "gb"], [["ka"], ["kb"]], F.col("ja") == F.col("jb") + 100, 5)
     assert never.collect() == []
 
@@ -194,11 +194,11 @@ def test_trace_reports_below_the_grid(spark, monkeypatch, p):
     want: dict = {}
     for d in sorted(firsts.values())[: rank.K]:
         want[d] = want.get(d, 0) + 1
-    assert max(want) > rank._GRID and got == want
+    assert max(want) > 256 and got == want
 
 
 def test_buffer_is_walked_to_the_end(spark, sf_dir):
-    got = rank.QUERIES["trace_nra_buffer_to_end"](spark, sf_dir)
+    got = rank.QUERIES["trace_nra_buffer_by_depth"](spark, sf_dir)
     n = spark.read.parquet(f"{sf_dir}/part.parquet").count()
     assert n > 64 and tuple(got.orderBy(F.desc("depth")).first()) == (n, n)
 
