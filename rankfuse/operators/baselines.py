@@ -2,8 +2,8 @@
 
 An algorithm is a schedule, which says how deep each list has been read after
 step t, and a stop rule, which once true stays true.  The last step is therefore
-found by doubling and bisection, each try being one aggregate over the prefix read
-so far; every list is read once per doubling, and the driver sees numbers only.
+found by search, one job judging many steps over the prefix read so far; a list is
+read again only when the prefix grows, eightfold, and the driver sees numbers only.
 The depths and random accesses are those of the row-at-a-time algorithms.
 """
 
@@ -14,6 +14,7 @@ from dataclasses import dataclass, field
 from functools import reduce
 
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions.combine import Combine, resolve
@@ -76,41 +77,74 @@ class Prefix:
         return out
 
 
-def first_step(holds: Callable[[int], bool], start: int, last: int) -> int:
-    """Least step at which a rule holds that stays true once it is; ``last`` if none before."""
-    low, high = 0, min(start, last)
-    while high < last and not holds(high):
-        low, high = high, min(2 * high, last)
-    while high - low > 1:
-        mid = (low + high) // 2
-        if holds(mid):
-            high = mid
-        else:
-            low = mid
-    return high
+#: Steps that one job judges side by side.
+SIDE_BY_SIDE = 16
+
 
+def first_step(holds: Callable[[list[int]], dict[int, bool]], start: int, last: int) -> int:
+    """Least step at which a rule holds that stays true once it is; ``last`` if none before.
 
-def _bounded(p: Prefix, depths: Sequence[int], bottoms: Sequence[float], known: Sequence = ()) -> DataFrame:
-    state = p.state(depths, known)
-    return state.select("key", everywhere(p.m).alias("full"), worst(p.c, p.m).alias("worst"), best(p.c, bottoms).alias("best"))
+    Many steps are judged at once, first in growing reach, then between the last that
+    fails and the first that holds.
+    """
+    low, high = 0, None
+    reach = min(max(start, SIDE_BY_SIDE), last)
+    while high is None:
+        tried = sorted({low + max(1, (reach - low) * i // SIDE_BY_SIDE) for i in range(1, SIDE_BY_SIDE + 1)} - {last})
+        judged = holds(tried) if tried else {}
+        high = next((t for t in tried if judged[t]), None)
+        low = max([low, *(t for t in tried if not judged[t])]) if high is None else max([low, *(t for t in tried if t < high)])
+        if high is None:
+            if reach >= last:
+                high = last
+            reach = min(8 * reach, last)
+    while high - low > 1:
+        tried = sorted({low + max(1, (high - low) * i // (SIDE_BY_SIDE + 1)) for i in range(1, SIDE_BY_SIDE + 1)} - {low, high})
+        judged = holds(tried)
+        high = next((t for t in tried if judged[t]), high)
+        low = max([low, *(t for t in tried if t < high)])
+    return high
 
 
+def _states(p: Prefix, steps: dict[int, list[int]], known: Sequence = ()) -> DataFrame:
+    """(t, key, full, worst, best, theta) of all objects met, for many steps at once."""
+    p.reach(max(min(d, n) for depths in steps.values() for d, n in zip(depths, p.sizes, strict=True)))
+    m, spark = range(p.m), p.rows.sparkSession
+    listed = spark.createDataFrame([(t, *d) for t, d in steps.items()], "t bigint, " + ", ".join(f"d{i} bigint" for i in m))
+    each = p.rows.crossJoin(F.broadcast(listed))  # the driver made the list of steps
+    each = each.where(reduce(lambda a, b: a | b, [F.col(f"r{i}") <= F.col(f"d{i}") for i in m]))
+    over = W.partitionBy("t")
+    low = [F.when(F.col(f"d{i}") > n, 0).otherwise(F.max(F.when(F.col(f"r{i}") == F.col(f"d{i}"), F.col(f"g{i}"))).over(over)).alias(f"x{i}") for i, n in enumerate(p.sizes)]
+    sure = F.col("key").isin([k for k, _ in known]) if known else F.lit(False)
+    each = each.select("t", "key", *low, *(F.when((F.col(f"r{i}") <= F.col(f"d{i}")) | sure, F.col(f"g{i}")).alias(f"g{i}") for i in m))
+    if known:  # objects looked up have all their grades, of whatever depth
+        full = spark.createDataFrame([(k, *g) for k, g in known], p.rows.select("key", *(f"g{i}" for i in m)).schema).toDF("key", *(f"f{i}" for i in m))
+        each = each.join(F.broadcast(full), "key", "left").select("t", "key", *(f"x{i}" for i in m), *(F.coalesce(f"f{i}", f"g{i}").alias(f"g{i}") for i in m))
+    x = [F.coalesce(F.col(f"x{i}"), F.lit(0)) for i in m]
+    top = p.c.column([F.coalesce(F.col(f"g{i}"), b) for i, b in enumerate(x)])
+    return each.select("t", "key", everywhere(p.m).alias("full"), worst(p.c, p.m).alias("worst"), top.alias("best"), p.c.column(x).alias("theta"))
+
+
+def _separated(p: Prefix, steps: dict[int, list[int]], k: int, complete: bool = False, known: Sequence = ()) -> dict[int, bool]:
+    """For each step whether no object outside the k best, met or not, can be better than the k-th worst total; ranges may be open."""
+    state = _states(p, steps, known)
+    lead = [F.col("full").desc()] if complete else []
+    pos = F.row_number().over(W.partitionBy("t").orderBy(*lead, *_order()))
+    chosen = (F.col("pos") <= k) & (F.col("full") if complete else F.lit(True))
+    rows = state.withColumn("pos", pos).groupBy("t").agg(F.min(F.when(chosen, F.col("worst"))).alias("low"), F.count_if(chosen).alias("n"), F.max(F.when(~chosen, F.col("best"))).alias("rest"), F.max("theta").alias("theta")).collect()  # a row per step
+    out = dict.fromkeys(steps, False)
+    out.update({r["t"]: r["n"] == k and r["low"] >= max(r["theta"], r["rest"] if r["rest"] is not None else 0) for r in rows})
+    return out
+
+
+def _bounded(p: Prefix, depths: Sequence[int], known: Sequence = ()) -> DataFrame:
+    return _states(p, {0: list(depths)}, known)
 
 
 def _order():
     return [F.col("worst").desc(), F.col("best").desc(), F.col("key")]
 
 
-def _separated(p: Prefix, depths: Sequence[int], k: int, complete: bool = False, known: Sequence = ()) -> bool:
-    """Whether no object outside the k best, met or not, can be better than the k-th worst total; ranges may be open."""
-    bottoms = p.bottoms(depths)
-    state = _bounded(p, depths, bottoms, known)
-    top = (state.where("full") if complete else state).orderBy(*_order()).limit(k)
-    rest = state.join(F.broadcast(top.select("key")), "key", "left_anti").agg(F.max("best").alias("rest"))
-    row = top.agg(F.min("worst").alias("low"), F.count(F.lit(1)).alias("n")).crossJoin(rest).first()
-    return row["n"] == k and row["low"] >= max(p.c.value(bottoms), row["rest"] if row["rest"] is not None else 0)
-
-
 def nra_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum", cost: Cost | None = None, complete: bool = False) -> DataFrame:
     """No random access: (rank_out, key, worst, best, depth), stopped at the first depth that separates k objects, their ranges open or not.
 
@@ -119,18 +153,16 @@ def nra_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum"
     c, cost = resolve(combine), cost or Cost()
     p = Prefix(ranked(inputs), c)
 
-    def holds(d: int) -> bool:
+    def holds(steps: list[int]) -> dict[int, bool]:
         cost.tries += 1
-        return _separated(p, [d] * p.m, k, complete)
+        return _separated(p, {d: [d] * p.m for d in steps}, k, complete)
 
-    d = first_step(holds, 2 * k, p.longest + 1)
+    d = first_step(holds, 4 * k, p.longest + 1)
     cost.depths = [min(d, n) for n in p.sizes]
-    state = _bounded(p, [d] * p.m, p.bottoms([d] * p.m))
+    state = _bounded(p, [d] * p.m)
     if complete and d <= p.longest:
         state = state.where("full")
     top = state.orderBy(*_order()).limit(k)
-    from pyspark.sql import Window as W
-
     return top.select(F.row_number().over(W.orderBy(*_order())).cast("bigint").alias("rank_out"), "key", "worst", "best", F.lit(d).cast("bigint").alias("depth"))
 
 
@@ -171,23 +203,28 @@ def ta_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum",
     schedule = _schedule(p, policy, block)
     scored: list = [0, None]
 
-    def holds(t: int) -> bool:
+    def met(steps: dict[int, list[int]]) -> DataFrame:
+        """(t, key, score, theta) of all objects met at these steps."""
+        state = _states(p, steps).select("t", "key", "theta")
+        if scored[0] < p.depth:  # totals of all objects within reach
+            full = lookup(p.inputs, p.rows.select("key"), sum(p.sizes)).select("key", worst(c, p.m).alias("score"))
+            scored[:] = [p.depth, written(full, "scored")]
+        return state.join(scored[1], "key")
+
+    def holds(tried: list[int]) -> dict[int, bool]:
         cost.tries += 1
-        depths = schedule(t)
-        bottoms = p.bottoms(depths)
-        if scored[0] < p.depth:  # totals of all objects within reach, with the depth at which each list meets them
-            met = p.rows.select("key", *(f"r{i}" for i in range(p.m)))
-            full = lookup(p.inputs, met, sum(p.sizes)).select("key", worst(c, p.m).alias("score"))
-            scored[:] = [p.depth, written(met.join(full, "key"), "scored")]
-        seen = scored[1].where(reduce(lambda a, b: a | b, [F.col(f"r{i}") <= d for i, d in enumerate(depths)]))
-        low = seen.select("score").orderBy(F.col("score").desc()).limit(k).agg(F.min("score"), F.count(F.lit(1))).first()
-        return min(depths) > 0 and low[1] == k and low[0] >= c.value(bottoms)
-
-    t = first_step(holds, 2 * k, schedule(None))
-    holds(t)  # the prefix of the last step
+        steps = {t: d for t in tried if min(d := schedule(t)) > 0}
+        out = dict.fromkeys(tried, False)
+        if steps:
+            pos = F.row_number().over(W.partitionBy("t").orderBy(F.col("score").desc()))
+            rows = met(steps).withColumn("pos", pos).where(F.col("pos") <= k).groupBy("t").agg(F.min("score").alias("low"), F.count(F.lit(1)).alias("n"), F.max("theta").alias("theta")).collect()  # a row per step
+            out.update({r["t"]: r["n"] == k and r["low"] >= r["theta"] for r in rows})
+        return out
+
+    t = first_step(holds, 4 * k, schedule(None))
     depths = schedule(t)
     cost.depths = [min(d, n) for d, n in zip(depths, p.sizes, strict=True)]
-    seen = scored[1].where(reduce(lambda a, b: a | b, [F.col(f"r{i}") <= d for i, d in enumerate(depths)]))
+    seen = met({t: depths}).select("key", "score")
     cost.random = seen.count() * (p.m - 1)
     out = written(finish(seen, k), "top")
     kth = out.agg(F.min("score")).first()[0]
@@ -257,7 +294,9 @@ def ca_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum",
         last = min(done + h, p.longest + 1)
         p.reach(min(max(last, 2 * k), p.longest))
         # steps of this phase before its look-up, then the step with it
-        d = done + first_step(lambda s, base=done: _separated(p, [base + s] * p.m, k, known=known), last - done - 1, last - done) if last - done > 1 else last
+        inner = {s: [s] * p.m for s in range(done + 1, last)}
+        judged = _separated(p, inner, k, known=known) if inner else {}
+        d = next((s for s in inner if judged[s]), last)
         if d == last and last <= p.longest:
             state = p.state([last] * p.m, known)
             part = state.where(~everywhere(p.m)).select("key", best(c, p.bottoms([last] * p.m)).alias("b"), *(f"g{i}" for i in range(p.m)))
@@ -267,13 +306,13 @@ def ca_topk(inputs: Sequence[DataFrame], k: int, combine: str | Combine = "sum",
                 own = p.rows.sparkSession.createDataFrame([(lead[0]["key"],)], p.rows.select("key").schema)
                 full = lookup(p.inputs, own, 1).first()
                 known.append((lead[0]["key"], [full[f"g{i}"] or 0 for i in range(p.m)]))
-            if not _separated(p, [last] * p.m, k, known=known):
+            if not _separated(p, {last: [last] * p.m}, k, known=known)[last]:
                 done = last
                 continue
         break
     cost.depths = [min(d, n) for n in p.sizes]
     bottoms = p.bottoms([d] * p.m)
-    state = _bounded(p, [d] * p.m, bottoms, known)
+    state = _bounded(p, [d] * p.m, known)
     top = state.orderBy(*_order()).limit(k)
     low = top.agg(F.min("worst")).first()[0]
     # whoever may tie with the k-th is looked up, so that the order by score and key is exact

@@ -21,12 +21,15 @@ from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import Window as W
 
 from ..functions.combine import Combine, resolve
 from ..sources.ranked import written
 
 
+#: Objects that one try reports at most; more are reported in several.
+MOST = 4096
+
+
 class Listed:
     """A list (key, grade, rank), ranks from 1, read range by range."""
 
@@ -44,7 +47,6 @@ class Listed:
         part = self.rows.where((F.col("rank") > low) & (F.col("rank") <= high))
         if high > low:
             self.reads.append((low + 1, high))
-            self.bottom = self.rows.where(F.col("rank") == high).first()["grade"]
         return part.select("key", F.col("grade").alias("worst"), F.col("grade").alias("best"))
 
     def exact(self, keys: DataFrame) -> DataFrame:
@@ -70,7 +72,7 @@ class RangeJoin:
     of exhausted inputs that overlap are resolved by random access (``resolved``).
     """
 
-    def __init__(self, inputs: Sequence, combine: str | Combine = "sum", depths: Sequence[int] | None = None, ranges: str = "frozen", ties: str = "canonical", report: str = "any", match: str = "outer", bottom: str = "best", step: int = 16, growth: float = 1.0, floor: float = 0):
+    def __init__(self, inputs: Sequence, combine: str | Combine = "sum", depths: Sequence[int] | None = None, ranges: str = "frozen", ties: str = "canonical", report: str = "any", match: str = "outer", bottom: str = "best", step: int = 64, growth: float = 1.0, floor: float = 0):
         self.inputs, self.c, m = list(inputs), resolve(combine), len(inputs)
         self.depths = list(depths or [1] * m)
         self.ranges, self.ties, self.report, self.match, self.low, self.floor = ranges, ties, report, match, bottom, floor
@@ -78,7 +80,7 @@ class RangeJoin:
         self.bottoms = [math.inf] * m
         self.reads = [0] * m
         self.state: DataFrame | None = None  # (key, w0, b0, w1, b1, ...), null where not met
-        self.gone: list[DataFrame] = []
+        self.gone: list = []  # keys handed on
         self.reported, self.rounds, self.resolved, self.max_buffer = 0, 0, 0, 0
         self.exhausted, self.bottom = False, math.inf
 
@@ -111,13 +113,14 @@ class RangeJoin:
     def _waiting(self) -> DataFrame:
         known = self._known()
         if self.gone:
-            known = known.join(reduce(DataFrame.unionByName, [g.select("key") for g in self.gone]), "key", "left_anti")
+            gone = known.sparkSession.createDataFrame([(k,) for k in self.gone], known.select("key").schema)
+            known = known.join(gone, "key", "left_anti")
         return known
 
-    def _report(self, n: int) -> tuple[DataFrame, int] | None:
-        """Up to n objects that nothing else can beat, best first: (pos, key, worst, best)."""
+    def _report(self, n: int) -> list[tuple]:
+        """Up to n objects that nothing else can beat, best first, as (pos, key, worst, best)."""
         if self.state is None or any(math.isinf(b) for b in self._low()):
-            return None
+            return []
         waiting = self._waiting()
         done = self._ended()
         ready = waiting
@@ -126,33 +129,37 @@ class RangeJoin:
         if self.ranges == "exact":
             ready = ready.where("worst = best")
         order = [F.col("worst").desc(), F.col("best").desc(), F.col("key")]
-        top = ready.orderBy(*order).limit(n)
-        # the n asked for are few; the position within them needs one partition, all else is aggregated where it lies
-        top = top.select(F.row_number().over(W.orderBy(*order)).alias("pos"), "key", "worst", "best")
-        rival = F.struct((-F.col("best")).alias("minus"), F.col("key"))
-        rest = waiting.join(F.broadcast(top.select("key")) if n <= 100_000 else top.select("key"), "key", "left_anti").agg(F.min(rival).alias("rest"))
-        mine = F.struct((-F.col("worst")).alias("minus"), F.col("key"))
-        after = F.min(rival).over(W.orderBy("pos").rowsBetween(1, W.unboundedFollowing))
-        later = F.when(after.isNull() | (F.col("rest") < after), F.col("rest")).otherwise(after)
-        ok = F.coalesce(mine < F.col("later") if self.ties == "canonical" else F.col("worst") >= -F.col("later.minus"), F.lit(True))
-        if not done:
-            theta = self.c.value(self._low())
-            ok &= F.col("worst") > theta if self.ties == "canonical" else F.col("worst") >= theta
-        judged = top.crossJoin(F.broadcast(rest)).withColumn("later", later).withColumn("ok", ok.cast("int"))
-        good = F.min("ok").over(W.orderBy("pos").rowsBetween(W.unboundedPreceding, 0))
-        out = written(judged.withColumn("good", good).where("good = 1").select((F.col("pos") + self.reported).cast("bigint").alias("pos"), "key", "worst", "best"), "reported")
-        count, lowest = out.agg(F.count(F.lit(1)), F.min("worst" if self.low == "worst" else "best")).first()
-        if not count:
-            return None
-        self.reported += count
-        self.gone.append(out)
-        self.bottom = min(self.bottom, lowest)
-        return out, count
+        # the objects asked for are few; all others are aggregated where they lie
+        top = ready.orderBy(*order).limit(n).select("key", "worst", "best")
+        best_other = waiting.join(top.select("key"), "key", "left_anti").agg(F.min(F.struct((-F.col("best")).alias("minus"), F.col("key"))).alias("rest"))
+        rows = sorted(top.crossJoin(F.broadcast(best_other)).collect(), key=lambda r: (-r["worst"], -r["best"], r["key"]))  # at most n
+        if not rows:
+            return []
+        rival = tuple(rows[0]["rest"]) if rows[0]["rest"] is not None else None
+        after: list = [None] * len(rows)
+        for j in range(len(rows) - 1, -1, -1):
+            after[j] = rival
+            mine = (-rows[j]["best"], rows[j]["key"])
+            rival = mine if rival is None else min(rival, mine)
+        theta = -math.inf if done else self.c.value(self._low())
+        out = []
+        for r, other in zip(rows, after, strict=True):
+            if self.ties == "canonical":
+                ok = (done or r["worst"] > theta) and (other is None or (-r["worst"], r["key"]) < other)
+            else:
+                ok = r["worst"] >= theta and (other is None or r["worst"] >= -other[0])
+            if not ok:
+                break
+            out.append((self.reported + len(out) + 1, r["key"], r["worst"], r["best"]))
+        self.reported += len(out)
+        self.gone += [o[1] for o in out]
+        self.bottom = min([self.bottom, *(o[2] if self.low == "worst" else o[3] for o in out)])
+        return out
 
     # -- work ----------------------------------------------------------------
 
     def _deepen(self, size: int) -> None:
-        parts = []
+        parts, ends = [], []
         m = range(len(self.inputs))
         for i, (x, d) in enumerate(zip(self.inputs, self.depths, strict=True)):
             if x.exhausted:
@@ -160,10 +167,16 @@ class RangeJoin:
             before = x.done if isinstance(x, Listed) else x.reported
             got = x.take(size * d)
             self.reads[i] += (x.done if isinstance(x, Listed) else x.reported) - before
-            self.bottoms[i] = min(self.bottoms[i], x.bottom)
+            if isinstance(x, Listed):
+                ends.append(x.rows.where(F.col("rank") == x.done).select(F.lit(i).alias("input"), "grade"))
+            else:
+                self.bottoms[i] = min(self.bottoms[i], x.bottom)
             own = [F.col(f).alias(f"{f[0]}{i}") for f in ("worst", "best")]
             parts.append(got.select("key", *(c for j in m for c in (own if j == i else (F.lit(None).cast(got.schema["worst"].dataType).alias(f"w{j}"), F.lit(None).cast(got.schema["worst"].dataType).alias(f"b{j}"))))))
         self.rounds += 1
+        if ends:
+            for i, grade in reduce(DataFrame.unionByName, ends).collect():  # a number per list
+                self.bottoms[i] = min(self.bottoms[i], grade)
         if self.state is not None:
             parts.insert(0, self.state)
         columns = [f"{f}{i}" for i in m for f in "wb"]
@@ -183,31 +196,23 @@ class RangeJoin:
 
     def take(self, n: int) -> DataFrame:
         """The next n objects (pos, key, worst, best), fewer at the end."""
-        parts: list[DataFrame] = []
-        left, stuck = n, False
-        while left > 0:
-            found = self._report(left)
-            if found:
-                parts.append(found[0])
-                left -= found[1]
-                continue
-            if self._ended():
-                if stuck or self.state is None or self.ranges != "frozen" or self._waiting().isEmpty():
-                    self.exhausted = True
-                    break
+        found: list[tuple] = []
+        stuck = False
+        while len(found) < n:
+            more = self._report(min(n - len(found), MOST))
+            if more:
+                found += more
+            elif not self._ended():
+                self._deepen(max(self.step, int(self.growth * self.reads[0])) if self.growth else self.step)
+            elif stuck or self.state is None or self.ranges != "frozen" or self._waiting().isEmpty():
+                self.exhausted = True
+                break
+            else:
                 self._resolve()
                 stuck = True
-                continue
-            self._deepen(max(self.step, int(self.growth * self.reads[0])) if self.growth else self.step)
-        if not parts:
-            return self._nothing()
-        return reduce(DataFrame.unionByName, parts)
-
-    def _nothing(self) -> DataFrame:
-        spark = self.lists()[0].rows.sparkSession
         first = self.lists()[0].rows
         kind = first.schema["grade"].dataType.simpleString()
-        return spark.createDataFrame([], f"pos bigint, key {first.schema['key'].dataType.simpleString()}, worst {kind}, best {kind}")
+        return first.sparkSession.createDataFrame(found, f"pos bigint, key {first.schema['key'].dataType.simpleString()}, worst {kind}, best {kind}")
 
     def exact(self, keys: DataFrame) -> DataFrame:
         """(key, total) of these keys by random access to the lists below."""
@@ -216,10 +221,14 @@ class RangeJoin:
         return met.select("key", self.c.column([F.coalesce(F.col(f"t{j}"), F.lit(self.floor)) for j in range(len(self.inputs))]).alias("total"))
 
     def answers(self, n: int) -> DataFrame:
-        """The next n objects with exact scores: (rank_out, key, score)."""
+        """The next n objects with exact scores: (rank_out, key, score), as a table of their own.
+
+        As a table also because Spark 4.1 plans the union of several such batches wrongly:
+        it takes the lists' lookups for partitioned alike and skips the final aggregate.
+        """
         out = self.take(n)
         total = self.exact(out.select("key"))
-        return out.join(total, "key").select(F.col("pos").alias("rank_out"), "key", F.col("total").alias("score"))
+        return written(out.join(total, "key").select(F.col("pos").alias("rank_out"), "key", F.col("total").alias("score")), "answers")
 
     # -- counts ----------------------------------------------------------------
 

@@ -42,7 +42,7 @@ def indexed(spark: SparkSession, sf_dir: str, family: str, which, norm: bool = T
     for i in [*range(1, which + 1)] if isinstance(which, int) else which:
         key = (spark.sparkContext.applicationId, sf_dir, family, i, norm, "ranked")
         if key not in _kept:
-            _kept[key] = written(with_rank(stored(spark, sf_dir, family, i, norm)).repartitionByRange(8, "rank").sortWithinPartitions("rank"), f"{family}-{i}-ranked")
+            _kept[key] = written(with_rank(stored(spark, sf_dir, family, i, norm)).sortWithinPartitions("rank"), f"{family}-{i}-ranked")
         out.append(_kept[key])
     return out
 
