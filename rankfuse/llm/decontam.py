@@ -53,7 +53,7 @@ SPREAD = 1.2
 TRIALS = 400
 #: Items are handled in groups of so many bytes, each one pass over the documents.
 GROUP_BYTES = 4 << 20
-WINDOWS_AT_ONCE = 1 << 14
+WINDOWS_AT_ONCE = 1 << 12
 _SLOTS = 20
 
 
@@ -95,7 +95,7 @@ class Walk:
     """One random walk: whether to advance after emitting byte c at step j."""
 
     def __init__(self, seed: int, steps: int):
-        self.go = np.random.default_rng(seed).integers(0, 2, (steps, 257)).astype(np.int64)
+        self.go = np.random.default_rng(seed).integers(0, 2, (steps, 257)).astype(np.uint8)
 
     def embed(self, flat: np.ndarray, starts: np.ndarray, ends: np.ndarray, wanted: np.ndarray) -> np.ndarray:
         """Bytes that the walks from ``starts`` emit at the ``wanted`` steps (ascending): strings x steps; 256 stands past the end."""
@@ -131,10 +131,10 @@ class Tables:
         """Packed sampled places with their table's number: strings x tables."""
         out, done = [], 0
         for walk, wanted, places in zip(self.walks, self.wanted, self.places, strict=True):
-            values = walk.embed(flat, starts, ends, wanted).astype(np.uint64)[:, places]
-            packed = np.zeros(values.shape[:2], np.uint64)
+            emitted = walk.embed(flat, starts, ends, wanted)
+            packed = np.zeros((len(starts), len(places)), np.uint64)
             for j in range(SAMPLED):
-                packed = packed * B.U64(257) + values[:, :, j]
+                packed = packed * B.U64(257) + emitted[:, places[:, j]].astype(np.uint64)
             out.append(packed | np.arange(done, done + len(places), dtype=np.uint64) << B.U64(32))
             done += len(places)
         return np.concatenate(out, 1)
