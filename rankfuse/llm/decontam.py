@@ -383,7 +383,13 @@ def places(x: Index, k: B.Block, everywhere: bool = False) -> list[Place]:
         low, high = max(a - e, first), min(b + e, last - 1)
         begin = low + np.flatnonzero(head[low : high + 1])
         middle = min(max((a + b) // 2, first), last - 1)
-        out.append(Place(k.first + r, i, d, at, int(k.starts[r]), first, last, np.unique(np.append(begin, middle))))
+        begin = np.unique(np.append(begin, middle))
+        size, edits = len(x.texts[x.item[i]]), int(x.edits[x.item[i]])
+        if size > WINDOW:  # its parts share the block
+            out.append(Place(k.first + r, i, d, at, int(k.starts[r]), first, last, begin))
+            continue
+        lo, hi = max(low - 2 * edits, first), min(high + size + 2 * edits + 1, last)  # all that is read here; the block can go
+        out.append(Place(k.first + r, i, d[lo:hi].copy(), at[lo:hi].copy(), int(k.starts[r]), 0, hi - lo, begin - lo))
     return out
 
 
@@ -400,7 +406,7 @@ def settle(x: Index, found: list[Place]) -> Iterator[tuple[int, int, int, int, i
     begin = np.concatenate([p.begins + shift[id(p.text)] for p in found])
     end = np.array([p.last + shift[id(p.text)] for p in found])[of]
     asked = np.array([p.entry for p in found])[of]
-    met: dict[tuple[int, int], list[tuple[int, int]]] = {}
+    met: dict[tuple[int, int, int], list[tuple[int, int]]] = {}
     for c, t in enumerate(x.tables):
         mine = np.flatnonzero((asked < 0) | (x.class_of[np.maximum(asked, 0)] == c))
         for done in range(0, len(mine), WINDOWS_AT_ONCE):
@@ -410,9 +416,9 @@ def settle(x: Index, found: list[Place]) -> Iterator[tuple[int, int, int, int, i
             ok = (asked[w] < 0) | (asked[w] == e)
             w, e = w[ok], e[ok]
             for j, i, at in zip(of[w].tolist(), x.item[e].tolist(), (begin[w] - x.offset[e]).tolist(), strict=True):
-                met.setdefault((found[j].row, i), []).append((at, j))  # where the item would start
+                met.setdefault((found[j].row, i, id(found[j].text)), []).append((at, j))  # where the item would start
     best: dict[tuple[int, int], set[tuple[int, int, int]]] = {}
-    for (row, item), spots in met.items():
+    for (row, item, _), spots in met.items():
         text, edits = x.texts[item], int(x.edits[item])
         spots.sort()
         first = 0
