@@ -558,7 +558,7 @@ def _pipeline_sql(plans: dict[str, list[int]], ks: Sequence[int]) -> str:
     tops = []
     for n, (plan, factors) in enumerate(plans.items()):
         level(f"t{n}", "j", "l2", factors[1])
-        tops += [f"SELECT '{plan}' AS plan, {k} AS k, 2 * j.d + {factors[1]} * t.d AS accesses, 2 * j.d + {1 + factors[1]} * t.d AS edges FROM t{n} t JOIN j ON j.rk = t.d WHERE t.rk = {k}" for k in ks]
+        tops += [f"SELECT '{plan}' AS plan, {k} AS k, 2 * j.d + least({factors[1]} * t.d, (SELECT max(r) FROM l2)) AS accesses, 2 * j.d + t.d + least({factors[1]} * t.d, (SELECT max(r) FROM l2)) AS edges FROM t{n} t JOIN j ON j.rk = t.d WHERE t.rk = {k}" for k in ks]
     return f"WITH {', '.join(ctes)} " + " UNION ALL ".join(tops)
 
 
