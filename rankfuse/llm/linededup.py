@@ -17,6 +17,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -27,6 +28,9 @@ LIMIT = 2
 #: Shorter lines take no part in the edit join; they are compared for equality.
 MIN_BYTES = 16
 PAIRS_AT_ONCE = 1 << 18
+#: Places that pairs of lines laid side by side take at once (2 bytes each, for either line), and bytes of lines taken out of Arrow together.
+CELLS_AT_ONCE = 1 << 23
+LINE_BYTES_AT_ONCE = 1 << 24
 #: Pairs under one key that a task forms by itself, and rows of a block beyond that.
 HOT_PAIRS = 1 << 22
 BLOCK_ROWS = 2048
@@ -168,8 +172,7 @@ def banded(a: list[bytes], b: list[bytes], limit: int) -> np.ndarray:
     cores.sort(key=lambda c: c[0])
     width = 2 * limit + 1
     kind = np.uint8 if width <= 8 else np.uint16 if width <= 16 else np.uint32 if width <= 32 else np.uint64
-    for lo in range(0, len(cores), 2048):
-        part = cores[lo : lo + 2048]
+    for part in _side_by_side([c[0] for c in cores], cores):
         m = np.array([c[0] for c in part])
         t = np.array([len(c[3]) for c in part])
         count, longest = len(part), int(t.max())
@@ -205,6 +208,17 @@ def banded(a: list[bytes], b: list[bytes], limit: int) -> np.ndarray:
     return out
 
 
+def _side_by_side(sizes: list[int], cores: list) -> Iterator[list]:
+    """Consecutive parts of ascending sizes; a part of more than one has at most ``CELLS_AT_ONCE`` places when all are as long as its longest."""
+    lo = 0
+    while lo < len(sizes):
+        hi = lo + 1
+        while hi < len(sizes) and hi - lo < 2048 and sizes[hi] * (hi + 1 - lo) <= CELLS_AT_ONCE:
+            hi += 1
+        yield cores[lo:hi]
+        lo = hi
+
+
 def _small(u: list[int], v: list[int]) -> int:
     row = list(range(len(v) + 1))
     for i, x in enumerate(u):
@@ -298,8 +312,12 @@ def duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
             yield pa.RecordBatch.from_arrays([pa.array(h1.view(np.int64)), pa.array(h2.view(np.int64)), B.slices(batch.column(0), None, s, e, k)], names=["h1", "h2", "line"])
 
     def verify(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
-        d = banded([x.as_buffer().to_pybytes() for x in batch.column("line_a")], [x.as_buffer().to_pybytes() for x in batch.column("line_b")], limit)
-        yield batch.select(["a", "a2", "b", "b2"]).append_column("distance", pa.array(d.astype(np.int32))).filter(pa.array(d <= limit))
+        size = np.cumsum([pc.binary_length(batch.column(x)).to_numpy() for x in ("line_a", "line_b")], axis=1, dtype=np.int64).sum(0)
+        edge = np.flatnonzero(np.diff(size // LINE_BYTES_AT_ONCE, prepend=-1))
+        for at, upto in zip(edge.tolist(), [*edge[1:].tolist(), batch.num_rows], strict=True):
+            some = batch.slice(at, upto - at)
+            d = banded([x.as_buffer().to_pybytes() for x in some.column("line_a")], [x.as_buffer().to_pybytes() for x in some.column("line_b")], limit)
+            yield some.select(["a", "a2", "b", "b2"]).append_column("distance", pa.array(d.astype(np.int32))).filter(pa.array(d <= limit))
 
     texts = src.select("text").mapInArrow(B.arrow_map(list_texts), "h1 bigint, h2 bigint, line string")
     if not small:
