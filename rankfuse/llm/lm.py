@@ -8,21 +8,23 @@ interpolated into a smoothed probability of each word.
 
 The filter consists of shards by n-gram hash, each built by the task that adds
 up the shard's counts.  While all shards together are below a limit they are
-broadcast; beyond it the n-grams of the documents travel to the shards instead
-and their levels come back, which gives the same scores.
+broadcast; beyond it the levels of the n-grams of each chunk of documents come
+back from the shards instead, which gives the same scores.
 """
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bytescan as B
-from .frames import only, written
+from .frames import discard, only, written
 
 #: Bits of the filter for an n-gram and level, and bits set for each.
 BITS = 10
@@ -31,14 +33,14 @@ PROBES = 6
 LAMBDA = 0.7
 #: Text per shard; sets the number of shards.
 SHARD_BYTES = 8 << 20
-#: Text whose n-grams are added up before they leave a task.
+#: Text of a chunk, whose n-grams are added up before they leave a task.
 FLUSH_BYTES = 8 << 20
 #: Filters up to this size are broadcast.
 BROADCAST_FILTER = 256 << 20
+#: Size of a filter against its text, for a guess before it is built.
+FILTER_SHARE = 0.1
 
 _ENTRY = np.dtype([("id", np.uint64), ("count", np.uint32)])
-_ASK = np.dtype([("id", np.uint64), ("row", np.int64)])
-_REPLY = np.dtype([("id", np.uint64), ("row", np.int64), ("level", np.uint8)])
 
 
 def ngrams(k: B.Block) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -137,47 +139,85 @@ def _result(ids: pa.Array, count: np.ndarray, total: np.ndarray) -> pa.RecordBat
     return pa.RecordBatch.from_arrays([ids, pa.array(count), pa.array(np.round(total, 4), mask=none), pa.array(np.round(2**-mean, 4), mask=none)], names=["doc_id", "n_words", "log2_prob", "perplexity"])
 
 
-def count_filter(docs: DataFrame, text_col: str = "text", shards: int | None = None) -> tuple[DataFrame, int]:
-    """(shard, bits, tokens, entries) of the whole corpus as a written table, and the number of shards."""
-    src = only(docs, text=text_col)
-    if shards is None:
-        size = src.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-        shards = max(1, -(-size // SHARD_BYTES))
+def _chunks(batches: Iterator[pa.RecordBatch], text: int) -> Iterator[tuple[int, pa.RecordBatch]]:
+    """Rows with the number of their chunk: about ``FLUSH_BYTES`` of text of one partition, by the order of its rows alone and not by batches."""
+    from pyspark import TaskContext
+
+    first, before = TaskContext.get().partitionId() << 32, 0
+    for batch in batches:
+        size = np.diff(B.text_buffers(batch.column(text))[1])
+        ends = before + np.cumsum(size)
+        chunk = (ends - size) // FLUSH_BYTES
+        edge = np.flatnonzero(np.append(True, chunk[1:] != chunk[:-1])) if len(chunk) else np.zeros(0, np.int64)
+        for at, upto in zip(edge.tolist(), np.append(edge[1:], len(chunk)).tolist(), strict=True):
+            yield first | int(chunk[at]), batch.slice(at, upto - at)
+        before = int(ends[-1]) if len(ends) else before
+
+
+def _edges(ids: np.ndarray, shards: int) -> tuple[np.ndarray, np.ndarray]:
+    """Shards that ascending ids lie in, and where each one's begin."""
+    shard = shard_of(ids, shards)
+    edge = np.flatnonzero(np.append(True, shard[1:] != shard[:-1])) if len(ids) else np.zeros(0, np.int64)
+    return shard[edge].astype(np.int32), edge
 
-    def flush(held: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+
+def _entries(src: DataFrame, shards: int, counted: bool = True, asked: bool = False) -> DataFrame:
+    """(shard, chunk, entries) of the n-grams of each chunk: with a count of 0 unless ``counted``, under chunk -1 unless ``asked``."""
+
+    def flush(chunk: int, held: list[np.ndarray]) -> pa.RecordBatch:
         ids, counts = np.unique(np.concatenate(held), return_counts=True)
         if len(ids) and ids[0] == 0:
             ids, counts = ids[1:], counts[1:]
         entry = np.empty(len(ids), _ENTRY)
-        entry["id"], entry["count"] = ids, counts
-        shard = shard_of(ids, shards)
-        edge = np.flatnonzero(np.append(True, shard[1:] != shard[:-1])) if len(ids) else np.zeros(0, np.int64)
-        offsets = np.append(edge, len(ids)) * _ENTRY.itemsize
-        yield pa.RecordBatch.from_arrays([pa.array(shard[edge].astype(np.int32)), B.binary_array(entry.view(np.uint8), offsets)], names=["shard", "entries"])
+        entry["id"], entry["count"] = ids, counts if counted else 0
+        shard, edge = _edges(ids, shards)
+        name = pa.array(np.full(len(edge), chunk if asked else -1))
+        return pa.RecordBatch.from_arrays([pa.array(shard), name, B.binary_array(entry.view(np.uint8), np.append(edge, len(ids)) * _ENTRY.itemsize)], names=["shard", "chunk", "entries"])
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, size = [], 0
-        for batch in batches:
+        last, held = -1, []
+        for chunk, batch in _chunks(batches, 0):
+            if chunk != last and held:
+                yield flush(last, held)
+                held = []
+            last = chunk
             for k in B.blocks(batch.column(0)):
-                _, word, pair = ngrams(k)
-                held += [word, pair]
-                size += len(k.data)
-                if size >= FLUSH_BYTES:
-                    yield from flush(held)
-                    held, size = [], 0
+                held += ngrams(k)[1:]
         if held:
-            yield from flush(held)
+            yield flush(last, held)
+
+    return src.select("text").mapInArrow(count, "shard int, chunk bigint, entries binary")
+
+
+def _shard_counts(group: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(distinct ids of a shard, their counts, place of each entry among them)."""
+    entry = np.frombuffer(b"".join(group.column("entries").to_pylist()), _ENTRY)
+    order = np.argsort(entry["id"], kind="stable")
+    ids = entry["id"][order]
+    new = np.append(True, ids[1:] != ids[:-1])
+    lead = np.flatnonzero(new)
+    place = np.empty(len(ids), np.int64)
+    place[order] = np.cumsum(new) - 1
+    return ids[lead], np.add.reduceat(entry["count"][order].astype(np.int64), lead), place
+
+
+def _shards(src: DataFrame, shards: int | None) -> tuple[int, int]:
+    """(bytes of text, shards)."""
+    size = src.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    return size, shards or max(1, -(-size // SHARD_BYTES))
+
+
+def count_filter(docs: DataFrame, text_col: str = "text", shards: int | None = None) -> tuple[DataFrame, int]:
+    """(shard, bits, tokens, entries) of the whole corpus as a written table, and the number of shards."""
+    src = only(docs, text=text_col)
+    if shards is None:
+        _, shards = _shards(src, None)
 
     def add_up(group: pa.Table) -> pa.Table:
-        entry = np.frombuffer(b"".join(group.column("entries").to_pylist()), _ENTRY)
-        order = np.argsort(entry["id"], kind="stable")
-        ids = entry["id"][order]
-        lead = np.flatnonzero(np.append(True, ids[1:] != ids[:-1]))
-        counts = np.add.reduceat(entry["count"][order].astype(np.int64), lead)
-        ids = ids[lead]
+        ids, counts, _ = _shard_counts(group)
         return pa.table({"shard": group.column("shard").slice(0, 1), "bits": pa.array([build_shard(ids, counts).tobytes()], pa.binary()), "tokens": pa.array([int(counts[ids & B.U64(1) == 0].sum())], pa.int64()), "entries": pa.array([len(ids)], pa.int64())})
 
-    table = src.mapInArrow(count, "shard int, entries binary").groupBy("shard").applyInArrow(add_up, "shard int, bits binary, tokens bigint, entries bigint")
+    table = _entries(src, shards).groupBy("shard").applyInArrow(add_up, "shard int, bits binary, tokens bigint, entries bigint")
     return written(table, "ngram-filter"), shards
 
 
@@ -190,12 +230,17 @@ def scores(docs: DataFrame, corpus: DataFrame | None = None, id_col: str = "doc_
     scores.  Null ids stay, repeated rows count and give results each,
     an empty table gives an empty result; other columns are ignored.
     """
-    table, shards = count_filter(docs if corpus is None else corpus, text_col)
-    size, tokens = table.agg(F.sum(F.octet_length("bits")), F.sum("tokens")).first()
     src = only(docs, doc_id=id_col, text=text_col)
+    model = src if corpus is None else only(corpus, text=text_col)
     schema = f"doc_id {src.dtypes[0][1]}, n_words bigint, log2_prob double, perplexity double"
-    if (size or 0) > broadcast_limit:
-        return _by_shard(src, table, shards, tokens or 0, schema)
+    text, shards = _shards(model, None)
+    if text * FILTER_SHARE > broadcast_limit:
+        return _by_shard(src, None if corpus is None else model, shards, schema)
+    table, shards = count_filter(model, "text", shards)
+    size, tokens = table.agg(F.sum(F.octet_length("bits")), F.sum("tokens")).first()
+    if (size or 0) > broadcast_limit:  # unlike other corpora
+        discard(table)
+        return _by_shard(src, None if corpus is None else model, shards, schema)
     bloom = _collect(table, shards)
     shared = docs.sparkSession.sparkContext.broadcast((bloom, tokens or 0))
     del bloom
@@ -222,56 +267,64 @@ def _collect(table: DataFrame, shards: int) -> Filter:
     return Filter(shards, {s: raw[a:b] for s, a, b in zip(rows.column("shard").to_pylist(), offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)})
 
 
-def _by_shard(src: DataFrame, table: DataFrame, shards: int, tokens: int, schema: str) -> DataFrame:
-    """Scores without a broadcast: n-grams go to their shards, levels come back to bundles of documents."""
-    src = written(src.withColumn("row", F.monotonically_increasing_id()), "numbered")
-    bundles = max(1, shards)
+def _by_shard(src: DataFrame, model: DataFrame | None, shards: int, schema: str) -> DataFrame:
+    """Scores without a broadcast: the distinct n-grams of a chunk of documents go to their shards once, and a byte each comes back.
 
-    def ask(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
-        rows = np.asarray(batch.column(2))
-        for k in B.blocks(batch.column(1)):
-            row, word, pair = ngrams(k)
-            both = np.empty(2 * len(word), _ASK)
-            both["id"] = np.concatenate([word, pair])
-            both["row"] = rows[k.first + np.concatenate([row, row])]
-            both = np.unique(both[both["id"] > 0])
-            shard = shard_of(both["id"], shards)
-            edge = np.flatnonzero(np.append(True, shard[1:] != shard[:-1])) if len(both) else np.zeros(0, np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(shard[edge].astype(np.int32)), B.binary_array(both.view(np.uint8), np.append(edge, len(both)) * _ASK.itemsize)], names=["shard", "asked"])
-
-    def answer(asked: pa.Table, shard: pa.Table) -> pa.Table:
-        q = np.frombuffer(b"".join(asked.column("asked").to_pylist()), _ASK)
-        bloom = Filter(shards, {s: np.frombuffer(b, np.uint8) for s, b in zip(shard.column("shard").to_pylist(), shard.column("bits").to_pylist(), strict=True)})
-        r = np.empty(len(q), _REPLY)
-        r["id"], r["row"], r["level"] = q["id"], q["row"], bloom.levels(q["id"])
-        bundle = r["row"] % bundles
-        r = r[np.argsort(bundle, kind="stable")]
-        bundle = r["row"] % bundles
-        edge = np.flatnonzero(np.append(True, bundle[1:] != bundle[:-1])) if len(r) else np.zeros(0, np.int64)
-        return pa.table({"bundle": pa.array(bundle[edge], pa.int64()), "replies": B.binary_array(r.view(np.uint8), np.append(edge, len(r)) * _REPLY.itemsize)})
+    Both sides have a chunk's n-grams in ascending order, so levels travel without them.
+    """
+    if not _plain_scan(src):
+        src = written(src, "documents-to-score")
+    entries = _entries(src, shards, model is None, True)
+    if model is not None:
+        entries = entries.unionByName(_entries(model, shards))
+
+    def answer(group: pa.Table) -> pa.Table:
+        ids, counts, place = _shard_counts(group)
+        known = counts > 0
+        s = group["shard"][0].as_py()
+        bloom = Filter(shards, {s: build_shard(ids[known], counts[known])} if known.any() else {})
+        level = bloom.levels(ids)[place]
+        sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(ids[place])])
+        ends = np.cumsum(pc.binary_length(group["entries"].combine_chunks()).to_numpy()) // _ENTRY.itemsize
+        starts = np.append(0, ends[:-1]).astype(np.int64)
+        chunk = np.asarray(group["chunk"])
+        asked = np.flatnonzero(chunk >= 0)
+        data, offsets = B.gather(level, starts[asked], ends[asked])
+        none = pa.nulls(len(asked), pa.int64())
+        out = pa.table({"chunk": pa.array(chunk[asked]), "shard": pa.array(np.full(len(asked), s, np.int32)), "levels": B.binary_array(data, offsets), "ids_sum": pa.array((sums[ends] - sums[starts])[asked].view(np.int64)), "tokens": none})
+        total = {"chunk": [None], "shard": [s], "levels": [None], "ids_sum": [None], "tokens": [int(counts[ids & B.U64(1) == 0].sum())]}
+        return pa.concat_tables([out, pa.Table.from_pydict(total, schema=out.schema)])
+
+    levels = written(entries.groupBy("shard").applyInArrow(answer, "chunk bigint, shard int, levels binary, ids_sum bigint, tokens bigint"), "ngram-levels")
+    tokens = levels.agg(F.sum("tokens")).first()[0] or 0
+
+    def tag(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for chunk, batch in _chunks(batches, 1):
+            yield batch.append_column("chunk", pa.array(np.full(batch.num_rows, chunk)))
 
     def settle(texts: pa.Table, replies: pa.Table) -> pa.Table:
-        r = np.frombuffer(b"".join(replies.column("replies").to_pylist()), _REPLY)
-        r = r[np.lexsort((r["id"], r["row"]))]
-        out = []
-        for batch in texts.combine_chunks().to_batches():
-            rows = np.asarray(batch.column("row"))
-            for k in B.blocks(batch.column("text")):
-                row, word, pair = ngrams(k)
-                levels = []
-                for ids in (word, pair):
-                    level = np.zeros(len(ids), np.uint8)
-                    for i in range(k.n):
-                        a, b = np.searchsorted(r["row"], [rows[k.first + i], rows[k.first + i] + 1])
-                        mine = slice(*np.searchsorted(row, [i, i + 1]))
-                        at = np.minimum(a + np.searchsorted(r["id"][a:b], ids[mine]), max(b - 1, 0))
-                        if b > a:
-                            level[mine] = np.where(r["id"][at] == ids[mine], r["level"][at], 0)
-                    levels.append(level)
-                out.append(_result(batch.column("doc_id").slice(k.first, k.n), *_row_scores(k, row, word_log2(row, *levels, tokens))))
+        replies = replies.sort_by("shard")
+        level = np.frombuffer(b"".join(replies["levels"].to_pylist()), np.uint8)
+        blocks = [(batch, k, *ngrams(k)) for batch in texts.to_batches() for k in B.blocks(batch.column("text"))]
+        grams = [x for _, _, _, word, pair in blocks for x in (word, pair)]
+        ids, which = np.unique(np.concatenate([np.zeros(1, np.uint64), *grams]), return_inverse=True)
+        asked = np.asarray(replies["ids_sum"]).view(np.uint64).sum() if replies.num_rows else 0
+        if len(level) != len(ids) - 1 or asked != ids.sum():
+            raise RuntimeError("the documents to score changed between two reads")
+        level = np.append(np.uint8(0), level)[which[1:]]
+        out, at = [], 0
+        for batch, k, row, word, pair in blocks:
+            n = len(word)
+            out.append(_result(batch.column("doc_id").slice(k.first, k.n), *_row_scores(k, row, word_log2(row, level[at : at + n], level[at + n : at + 2 * n], tokens))))
+            at += 2 * n
         return pa.Table.from_batches(out) if out else pa.table({"doc_id": texts.column("doc_id"), "n_words": pa.array([], pa.int64()), "log2_prob": pa.array([], pa.float64()), "perplexity": pa.array([], pa.float64())})
 
-    asked = src.mapInArrow(B.arrow_map(ask), "shard int, asked binary")
-    replies = asked.groupBy("shard").cogroup(table.select("shard", "bits").groupBy("shard")).applyInArrow(answer, "bundle bigint, replies binary")
-    texts = src.withColumn("bundle", F.pmod(F.col("row"), F.lit(bundles).cast("bigint")))
-    return texts.groupBy("bundle").cogroup(replies.groupBy("bundle")).applyInArrow(settle, schema)
+    texts = src.mapInArrow(tag, f"doc_id {src.dtypes[0][1]}, text string, chunk bigint")
+    replies = levels.where("chunk IS NOT NULL").select("chunk", "shard", "levels", "ids_sum")
+    return texts.groupBy("chunk").cogroup(replies.groupBy("chunk")).applyInArrow(settle, schema)
+
+
+def _plain_scan(df: DataFrame) -> bool:
+    """Whether a table is only columns of files, which come in the same partitions and order each time they are read."""
+    steps = df._jdf.queryExecution().optimizedPlan().toString().splitlines()
+    return all(re.match(r"[ :+-]*(Project|Relation)\b", x) and "(" not in x for x in steps) and " Relation " in f" {steps[-1].lstrip(' :+-')}"
