@@ -136,6 +136,17 @@ def test_passing_over_read_tuples_changes_no_count():
         assert a.accesses() == b.accesses() and a.expanded <= b.expanded
 
 
+def test_only_the_asked_for_search_passes_over_tuples():
+    held = []
+    for seed in range(8):
+        x = rows(2, 40, seed, 40)
+        a, b = (C.BestFirst([C.Source(r) for r in x], pass_over=over) for over in (True, False))
+        assert [i.worst for i in C.stop_after(a, 15)] == [i.worst for i in C.stop_after(b, 15)] and a.accesses() == b.accesses()
+        assert a.expanded <= b.expanded and a.max_buffer <= b.max_buffer
+        held.append((a.expanded, b.expanded))
+    assert any(a < b for a, b in held)
+
+
 @pytest.mark.parametrize("next_var", ["given", "read", "deepest"])
 def test_choice_of_variable_keeps_the_answers(next_var):
     x = rows(4, 30, 9, 30)
