@@ -70,6 +70,29 @@ def test_ranges_that_overlap_for_good_are_resolved(spark):
     assert stream.resolved
 
 
+@pytest.mark.parametrize("ties", ["canonical", "any"])
+@pytest.mark.parametrize("strict", [True, False])
+def test_frozen_cursors_resolve_at_the_end_of_their_lists(ties, strict):
+    raised = 0
+    for seed in range(30):
+        rng = random.Random(seed)
+        x = [r[: rng.randint(8, 12)] for r in rows(rng.randint(3, 6), 12, seed, 15)]
+        total = {k: sum(dict(r).get(k, 0) for r in x) for k in {k for r in x for k, _ in r}}
+        how = {"p": rng.choice([1, 2, "by_stage"]), "ranges": "frozen", "ties": ties}
+        try:
+            C.stop_after(C.pipeline([C.Source(r) for r in x], **how), 20)
+        except C.UnresolvedRange:
+            raised += 1
+        j = C.pipeline([C.Source(r) for r in x], unresolved="resolve", **how)
+        if not strict:
+            j = scanning(j)
+        got = C.stop_after(j, 20)
+        assert len(got) == len(total) and {i.key for i in got} == set(total)
+        assert all(i.worst <= total[i.key] <= i.best for i in got)
+        assert all(total[a.key] >= total[b.key] for a, b in zip(got, got[1:], strict=False))
+    assert raised > 3
+
+
 @pytest.mark.parametrize("seed", [7])
 def test_baselines_have_the_depths_of_the_cursor(spark, seed):
     x, k = rows(3, 80, seed, 20), 6
