@@ -36,7 +36,7 @@ SHARD_BYTES = 8 << 20
 #: Text of a chunk, whose n-grams are added up before they leave a task.
 FLUSH_BYTES = 8 << 20
 #: Filters up to this size are broadcast.
-BROADCAST_FILTER = 256 << 20
+BROADCAST_FILTER = 8 << 20
 #: Size of a filter against its text, for a guess before it is built.
 FILTER_SHARE = 0.1
 
