@@ -75,3 +75,30 @@ def test_runs_are_in_tasks_of_their_own(spark):
     lists = [spark.createDataFrame([(k, k % 7) for k in range(50)], "key bigint, grade bigint")]
     got = traced.over_runs(lists, [((0,), lambda s, n=n: [(n,)]) for n in range(6)], "n int").select("n", F.spark_partition_id().alias("task")).collect()
     assert sorted(r["n"] for r in got) == list(range(6)) and len({r["task"] for r in got}) == 6
+
+
+@pytest.mark.parametrize("horizon", [3, 1024])
+def test_ranged_stages_have_the_answers_and_counts_of_each_step(horizon, monkeypatch):
+    monkeypatch.setattr(counted, "HORIZON", horizon)
+    for seed in range(20):
+        x = counted.Numbered([columns(r).columns() for r in copied(4, [1, 12, 25, 60][seed % 4], [1, 4][seed // 3 % 2], seed, [0, 3, 40, 1000, 100000][seed % 5])])
+        for factors in ([1, 1, 1], [1, 2, 3], [3, 1, 2]):
+            below, high = None, sum(int(g[0]) for g in x.grades if len(g))
+            for j, stage in enumerate(counted._stages("range", x, factors), 1):
+                plain = counted.Stage(below)
+                exact = lambda j=j: sum(x.by_id(i) for i in range(j + 1))
+                plain.answers = counted._ranged(plain, below.handed() if below else x.rows(0), x.ids[j], x.by_id(j), factors[j - 1], x.n, high, exact)
+                plain.ahead(x.n + 1)
+                stage.ahead(x.n + 1)
+                assert plain.first == list(zip(stage.ids.tolist(), stage.low.tolist(), stage.top.tolist()))
+                assert all(plain.counts(k) == stage.counts(k) for k in range(len(plain.first) + 2))
+                below = plain
+
+
+def test_ranged_stages_over_long_lists_take_no_row_at_a_time(monkeypatch):
+    rng, n = np.random.default_rng(5), 60_000
+    keys = np.arange(n, dtype=np.int64)
+    x = [C.Columns(keys, np.repeat(rng.integers(1, 1000, n // 60), 60)) for _ in range(4)]
+    monkeypatch.setattr(counted, "_ranged", None)
+    row = traced.shared("range", [(4, [20])], 1, **R._FROZEN)([C.Source(c) for c in x])[0]
+    assert row[8][0] > n // 4
