@@ -102,3 +102,24 @@ def test_ranged_stages_over_long_lists_take_no_row_at_a_time(monkeypatch):
     monkeypatch.setattr(counted, "_ranged", None)
     row = traced.shared("range", [(4, [20])], 1, **R._FROZEN)([C.Source(c) for c in x])[0]
     assert row[8][0] > n // 4
+
+
+def test_lists_of_a_study_are_built_together(spark, sf_dir):
+    from rankfuse.sources import catalog as G
+
+    for family, m in (("part", 6), ("customer", 6), ("user", 5), ("feature", 6)):
+        norm = family != "feature"
+        run = ((0,), lambda s: [(-1, 0, 0)])
+        runs = [((i,), lambda s, i=i: [(i, k, g) for k, g in s[0].rows]) for i in range(m)]
+        got = traced.over_runs(R.together(spark, sf_dir, family, m), [*runs, run], "input int, key bigint, grade bigint", norm=norm).where("input >= 0").collect()
+        want = [(i, r["key"], r["grade"]) for i, x in enumerate(R.lists(spark, sf_dir, family, m)) for r in x.collect()]
+        assert sorted(map(tuple, got)) == sorted(want)
+    assert len(G.together(spark, sf_dir, "part", 5).inputFiles()) == 2
+    plan = G.together(spark, sf_dir, "part", 5)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("FileScan") == 2  # lineitem and part
+
+
+def test_grades_of_a_whole_list_are_normalised_in_integers():
+    big = np.array([3 * 10**17, 10**17 + 1, 0, -(10**17) - 1], np.int64)
+    assert traced.normalised(big).tolist() == [1_000_000, 333_333, 0, -333_333]
+    assert traced.normalised(np.zeros(2, np.int64)).tolist() == [0, 0] and len(traced.normalised(np.zeros(0, np.int64))) == 0
